@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from erasegb.llm import mixing, quality, secrets
+from erasegb.llm import bpe, ctph, mixing, quality, secrets, simhash
 
 QUERIES = {
     "op2_ownership_secrets": secrets.op2_ownership_secrets,
+    "op3_segment_tree_bpe": bpe.op3_segment_tree_bpe,
+    "op5_piecewise_fingerprints": ctph.op5_piecewise_fingerprints,
     "op6_adaptive_quality": quality.op6_adaptive_quality,
+    "op7_ball_simhash": simhash.op7_ball_simhash,
     "op10_capped_water_filling": mixing.op10_capped_water_filling,
 }
 ORACLES = {
