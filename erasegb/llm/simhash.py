@@ -9,9 +9,10 @@ verified over all 64 bits.
 
 A meeting place of up to ``SMALL`` fingerprints verifies its pairs (at most SMALL^2 / 2 for SMALL members, so linear in
 rows). A larger one never forms pairs: its members are within two flips on the kept bits, so those that agree on the
-left-out block with one bit masked (``edge`` variants) are linked without further proof and tie to their least member; and
-the members whose kept bits are equal also emit the edge variants of their one-flip neighbours on the left-out block, which
-meet for every pair of up to three differing bits there. So every link is found, or both ends tie to the same third.
+left-out block with one bit masked are linked without further proof and tie to their least member. That leaves pairs whose
+differing bits all lie in the left-out block: for members with equal kept bits the same is done within that block, dealt
+into three parts. There a crowded place with equal kept bits has members that differ in one part of seven or eight bits
+alone, 256 at most, whose pairs are verified. So every link is found, or both ends tie to the same third.
 
 Components come from alternating large-star and small-star steps over these ties, each step cut by checkpoint().
 
@@ -23,6 +24,7 @@ keeps its row but is never a component's name unless it is alone there.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +38,9 @@ from erasegb.llm.common import cut, lookup, table, whole_text
 SHINGLE, SEED, RADIUS, SMALL = 3, 42, 3, 24
 #: The bits of the three blocks.
 BLOCKS = (tuple(range(0, 22)), tuple(range(22, 43)), tuple(range(43, 64)))
+#: (bits left out, bits flipped) of each block, and of each third of a block among the bits of that block.
+OUTER = [(out, tuple(i for i in range(64) if i not in out)) for out in BLOCKS]
+INNER = [(third, tuple(i for i in block if i not in third)) for block in BLOCKS for third in (block[:7], block[7:14], block[14:])]
 
 
 def fingerprint(text: str, shingle: int = SHINGLE) -> int:
@@ -67,57 +72,61 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return docs.select(id_col, whole_text(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, fp long")
 
 
-def _bit(i: int) -> int:
-    return (1 << i) - (1 << 64 if i == 63 else 0)
+def _signed(value: int) -> Column:
+    """A mask of 64 bits as a long."""
+    return F.lit(value - (1 << 64) if value >> 63 else value).cast("long")
 
 
 def _mask(bits) -> int:
-    value = sum(1 << i for i in bits)
-    return value - (1 << 64) if value >> 63 else value
+    return sum(1 << i for i in bits)
 
 
-def _choose(block: Column, values: list[Column]) -> Column:
-    return F.when(block == 0, values[0]).when(block == 1, values[1]).otherwise(values[2])
+def meeting_places(nodes: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[int, ...]]], among: Column | None = None) -> DataFrame:
+    """fp, part, key, own, n: for each (left out, flipped) of ``dealt`` the fingerprint's places; those of one alone go.
 
+    The key is the fingerprint, or one with one of the flipped bits turned, without the bits left out; own means no turn.
+    ``among``, a column of arrays of part numbers, names the parts of a row; all of them if None.
+    """
+
+    def places(part: int) -> Column:
+        out, flipped = dealt[part]
+        flips = F.array(F.lit(0).cast("long"), *[_signed(1 << i) for i in flipped])
+        found = F.transform(flips, lambda x: F.struct(F.lit(part).alias("part"), F.col("fp").bitwiseXOR(x).bitwiseAND(_signed(~_mask(out) & (1 << 64) - 1)).alias("key"), (x == 0).alias("own")))
+        return found if among is None else F.when(F.array_contains(among, part), found).otherwise(F.filter(found, lambda x: F.lit(False)))
 
-def meeting_places(nodes: DataFrame) -> DataFrame:
-    """fp, block left out, key (a variant on the kept bits), own (no flip): 132 rows for each fingerprint."""
-    def variants(b: int) -> Column:
-        kept = [i for i in range(64) if i not in BLOCKS[b]]
-        flips = F.array(F.lit(0).cast("long"), *[F.lit(_bit(i)).cast("long") for i in kept])
-        seen = F.lit(~_mask(BLOCKS[b])).cast("long")
-        return F.transform(flips, lambda x: F.struct(F.lit(b).cast("byte").alias("block"), F.col("fp").bitwiseXOR(x).bitwiseAND(seen).alias("key"), (x == 0).alias("own")))
+    rows = nodes.select("fp", F.explode(F.concat(*[places(k) for k in range(len(dealt))])).alias("v")).select("fp", "v.*")
+    return rows.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("part", "key"))).where("n > 1")
 
-    rows = [variants(b) for b in range(3)]
-    return nodes.select("fp", F.explode(F.concat(*rows)).alias("v")).select("fp", "v.*")
+
+def verified_pairs(met: DataFrame) -> DataFrame:
+    """a > b within the radius, from groups of bounded size."""
+    groups = met.groupBy("part", "key").agg(F.sort_array(F.collect_list("fp")).alias("all"))
+    seconds = groups.select("all", F.posexplode("all").alias("i", "b"))
+    pairs = seconds.select("b", F.explode(F.slice("all", F.col("i") + 2, F.size("all"))).alias("a"))
+    return pairs.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= RADIUS).select("a", "b")
 
 
-def _near(a: str, b: str) -> Column:
-    return F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= RADIUS
+def stars(met: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[int, ...]]]) -> DataFrame:
+    """Each member tied to the least of those that agree with it on the left-out bits but for one masked bit."""
+    masks = F.element_at(F.array(*[F.array(*[_signed(1 << i) for i in out]) for out, _ in dealt]), F.col("part") + 1)
+    left_out = F.element_at(F.array(*[_signed(_mask(out)) for out, _ in dealt]), F.col("part") + 1)
+    hubs = met.select("fp", "part", "key", left_out.alias("out"), F.explode(masks).alias("mask"))
+    hubs = hubs.withColumn("edge", F.col("fp").bitwiseAND(F.bitwise_not("mask")).bitwiseAND(F.col("out")))
+    starred = hubs.withColumn("least", F.min("fp").over(W.partitionBy("part", "key", "mask", "edge")))
+    return starred.where("fp > least").select(F.col("fp").alias("a"), F.col("least").alias("b"))
 
 
 def ties(nodes: DataFrame) -> DataFrame:
-    """Edges a > b of verified links that connect every two fingerprints within the radius, directly or by a third."""
-    place = W.partitionBy("block", "key")
-    met = meeting_places(nodes).withColumn("n", F.count(F.lit(1)).over(place)).where("n > 1")
-    met = cut(met)
-    groups = met.where(F.col("n") <= SMALL).groupBy("block", "key").agg(F.sort_array(F.collect_list("fp")).alias("all"))
-    seconds = groups.select("all", F.posexplode("all").alias("i", "b"))
-    pairs = seconds.select("b", F.explode(F.slice("all", F.col("i") + 2, SMALL)).alias("a")).where(_near("a", "b")).select("a", "b")
+    """Edges a > b of links that connect every two fingerprints within the radius, directly or by a third."""
+    met = cut(meeting_places(nodes, OUTER))
     large = met.where(F.col("n") > SMALL)
-    bits = _choose(F.col("block"), [F.array(*[F.lit(_bit(i)).cast("long") for i in block]) for block in BLOCKS])
-    edge = lambda mask, flip, wide: F.struct(mask.alias("mask"), flip.alias("flip"), F.lit(wide).alias("wide"))
-    none = F.lit(0).cast("long")
-    still, wide = F.transform(bits, lambda m: edge(m, none, False)), F.transform(bits, lambda m: edge(m, none, True))
-    moved = F.flatten(F.transform(bits, lambda m: F.transform(F.filter(bits, lambda f: f != m), lambda f: edge(m, f, True))))
-    left_out = _choose(F.col("block"), [F.lit(_mask(block)).cast("long") for block in BLOCKS])
-    hubs = large.select("fp", "block", "key", F.explode(F.when(F.col("own"), F.concat(still, wide, moved)).otherwise(still)).alias("e"))
-    hubs = hubs.select("fp", "block", "key", "e.wide", "e.mask", F.col("fp").bitwiseXOR(F.col("e.flip")).bitwiseAND(F.bitwise_not("e.mask")).bitwiseAND(left_out).alias("edge"))
-    starred = hubs.withColumn("least", F.min("fp").over(W.partitionBy("block", "key", "wide", "mask", "edge")))
-    stars = starred.where("fp > least").select(F.col("fp").alias("a"), F.col("least").alias("b")).where(_near("a", "b"))
+    parts = F.array_distinct(F.flatten(F.collect_list(F.element_at(F.array(*[F.array(*[F.lit(3 * b + k) for k in range(3)]) for b in range(3)]), F.col("part") + 1))))
+    inner = cut(meeting_places(large.where("own").groupBy("fp").agg(parts.alias("parts")), INNER, F.col("parts")))
+    crowded = inner.where(F.col("n") > SMALL)
+    found = [verified_pairs(met.where(F.col("n") <= SMALL)), stars(large, OUTER), verified_pairs(inner.where(F.col("n") <= SMALL)), stars(crowded, INNER), verified_pairs(crowded.where("own"))]
     # inline() makes plain columns: the union must not inherit what Catalyst infers of those of a checkpoint.
-    plain = lambda d: d.select(F.inline(F.array(F.struct("a", "b"))))
-    return plain(pairs).unionByName(plain(stars)).distinct()
+    plain = [d.select(F.inline(F.array(F.struct("a", "b")))) for d in found]
+    return reduce(DataFrame.unionByName, plain).distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -157,6 +166,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return lookup(marked, found, "fp", "n", marked.count()).select(id_col, "fp", "component_id")
 
 
+def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` whose id names their component; of rows with the same id and fingerprint group, one."""
+    found = near_duplicates(docs, id_col, text_col)
+    leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col)))).select(F.col(id_col).alias("__id")).distinct()
+    rows = docs.join(leaders, F.col(id_col).eqNullSafe(F.col("__id")), "left_semi")
+    return rows.dropDuplicates([id_col])
+
+
 def op7_ball_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
