@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from erasegb.llm import bpe, ctph, mixing, quality, secrets, simhash, toxicity
+from erasegb.llm import bpe, ctph, linededup, mixing, quality, secrets, simhash, toxicity
 
 QUERIES = {
     "op2_ownership_secrets": secrets.op2_ownership_secrets,
@@ -11,6 +11,7 @@ QUERIES = {
     "op6_adaptive_quality": quality.op6_adaptive_quality,
     "op7_ball_simhash": simhash.op7_ball_simhash,
     "op8_nearest_toxic": toxicity.op8_nearest_toxic,
+    "op9_patience_line_dedup": linededup.op9_patience_line_dedup,
     "op10_capped_water_filling": mixing.op10_capped_water_filling,
 }
 ORACLES = {
