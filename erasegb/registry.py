@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from erasegb.plans import catalog, relational
+
+QUERIES: dict = catalog.QUERIES | relational.QUERIES
+ORACLES: dict = catalog.ORACLES | relational.ORACLES
 FLAGSHIP = "tree_depth2"
