@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from erasegb.plans import catalog, relational
+from erasegb.plans import catalog, experiments, relational
 
-QUERIES: dict = catalog.QUERIES | relational.QUERIES
+QUERIES: dict = catalog.QUERIES | relational.QUERIES | experiments.QUERIES
 ORACLES: dict = catalog.ORACLES | relational.ORACLES
 FLAGSHIP = "tree_depth2"
