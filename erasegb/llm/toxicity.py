@@ -1,8 +1,8 @@
 """Operator 8: toxicity from the nearest labelled examples by exact TF-IDF cosine over a block-max inverted index.
 
 Fitting uses a bounded sample of labelled rows: up to ``EXAMPLES`` of each label, the first by a hash of the id, from rows
-whose crc32(id) mod 4 is not 2. Its terms (words, and runs of five letters inside ``^word$``) are counted, and the
-``TERMS`` most associated with label 1 (chi-square of at least ``LEAST_CHI``) are the vocabulary: words alone would miss an
+whose crc32(id) mod 4 is not 2. Its terms (runs of five letters inside ``^word$``, or a shorter word whole) are counted, and the
+``TERMS`` most associated with label 1 (chi-square of at least ``LEAST_CHI``) are the vocabulary: whole words would miss an
 insult's inflected forms. Examples become unit TF-IDF vectors in an inverted index whose postings are cut into blocks of
 ``BLOCK`` examples with the greatest weight of each; a query takes blocks in the order of their bounds and stops when no
 bound reaches the K-th cosine, so the K nearest are exact, equal cosines going by place in the index. Their labels vote
@@ -33,7 +33,7 @@ from erasegb.llm.common import cut, table, whole_text
 
 #: Most examples of label 0 and of label 1.
 EXAMPLES = (8_000, 2_000)
-TERMS, LEAST_CHI, LEAST_DOCS = 1_024, 25.0, 3
+TERMS, LEAST_CHI, LEAST_DOCS = 256, 25.0, 3
 K, BLOCK, NEAR, THRESHOLD = 15, 64, 0.05, 0.3
 #: Distance at which K examples of label 0 are thought to stand, so that far neighbours alone don't decide.
 FAR = 0.6
@@ -44,9 +44,9 @@ _words = regex.compile(r"\p{L}+").findall
 
 
 def terms_of(word: str) -> set[str]:
-    """The word and the letter runs inside it, with its ends marked."""
+    """The letter runs inside a word with its ends marked; the marked word itself where it is shorter than a run."""
     marked = f"^{word}$"
-    return {marked, *[marked[i : i + GRAM] for i in range(len(marked) - GRAM + 1)]}
+    return {marked[i : i + GRAM] for i in range(max(1, len(marked) - GRAM + 1))}
 
 
 @dataclass
@@ -92,16 +92,31 @@ class Model:
             bound[blocks] += x * most
         order = np.argsort(-bound, kind="stable")
         best: list[tuple[float, int]] = []
-        for b in order:
-            if bound[b] <= 0 or len(best) == self.k and bound[b] < best[-1][0] - 1e-12:
+        at_once, i = 2, 0
+        while i < len(order) and bound[order[i]] > 0:
+            least = best[-1][0] - 1e-9 if len(best) == self.k else 0.0
+            if bound[order[i]] < least:
                 break
-            score = np.zeros(BLOCK)
-            for t, x in zip(at, w, strict=True):
-                places, weights, spans, _, _ = self.postings[t]
-                if (span := spans.get(int(b))) is not None:
-                    score[places[span[0] : span[1]] - b * BLOCK] += x * weights[span[0] : span[1]]
-            hits = [(float(score[i]), int(b * BLOCK + i)) for i in np.flatnonzero(score > 0) if b * BLOCK + i != skip]
-            best = sorted(best + hits, key=lambda h: (-round(h[0], 10), h[1]))[: self.k]
+            chosen = order[i : i + at_once]
+            chosen = chosen[bound[chosen] >= max(least, 1e-300)]
+            i, at_once = i + at_once, at_once * 4
+            score = np.zeros(len(chosen) * BLOCK)
+            for n, b in enumerate(chosen) if len(chosen) <= 2 else ():
+                for t, x in zip(at, w, strict=True):
+                    places, weights, spans, _, _ = self.postings[t]
+                    if (span := spans.get(int(b))) is not None:
+                        score[places[span[0] : span[1]] + (n - b) * BLOCK] += x * weights[span[0] : span[1]]
+            if len(chosen) > 2:  # many blocks: all postings of a term that lie in them at one go
+                slot = np.full(len(bound), -1)
+                slot[chosen] = np.arange(len(chosen))
+                for t, x in zip(at, w, strict=True):
+                    places, weights, _, _, _ = self.postings[t]
+                    inside = slot[places // BLOCK]
+                    kept = inside >= 0
+                    score[inside[kept] * BLOCK + places[kept] % BLOCK] += x * weights[kept]
+            hit = np.flatnonzero(score >= max(least, 1e-300))
+            found = zip(score[hit].tolist(), (chosen[hit // BLOCK] * BLOCK + hit % BLOCK).tolist(), strict=True)
+            best = sorted(best + [h for h in found if h[1] != skip], key=lambda h: (-round(h[0], 10), h[1]))[: self.k]
         return best
 
     def vote(self, near: list[tuple[float, int]]) -> float:
