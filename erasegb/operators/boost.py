@@ -42,8 +42,6 @@ class Params:
     bins: int = 64
     h_min: float = 1.0
     stop_on_negative_gain: bool = False
-    refresh_bins: bool = False
-    collapse_small: bool = False
     seed: int = 0
 
     @property
