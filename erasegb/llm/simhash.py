@@ -95,15 +95,33 @@ def meeting_places(nodes: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[in
         return found if among is None else F.when(F.array_contains(among, part), found).otherwise(F.filter(found, lambda x: F.lit(False)))
 
     rows = nodes.select("fp", F.explode(F.concat(*[places(k) for k in range(len(dealt))])).alias("v")).select("fp", "v.*")
-    return rows.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("part", "key"))).where("n > 1")
+    place = W.partitionBy("part", "key")
+    kept = F.col("fp").bitwiseAND(_kept_bits(dealt))
+    # Fingerprints of equal kept bits meet at all of their turns: the place without a turn is enough for them.
+    met = rows.withColumns({"n": F.count(F.lit(1)).over(place), "least": F.min(kept).over(place), "most": F.max(kept).over(place)})
+    return met.where((F.col("n") > 1) & ((F.col("least") != F.col("most")) | (F.col("least") == F.col("key")))).drop("least", "most")
 
 
-def verified_pairs(met: DataFrame) -> DataFrame:
-    """a > b within the radius, from groups of bounded size."""
-    groups = met.groupBy("part", "key").agg(F.sort_array(F.collect_list("fp")).alias("all"))
-    seconds = groups.select("all", F.posexplode("all").alias("i", "b"))
-    pairs = seconds.select("b", F.explode(F.slice("all", F.col("i") + 2, F.size("all"))).alias("a"))
-    return pairs.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= RADIUS).select("a", "b")
+def _kept_bits(dealt: list[tuple[tuple[int, ...], tuple[int, ...]]]) -> Column:
+    return F.element_at(F.array(*[_signed(~_mask(out) & (1 << 64) - 1) for out, _ in dealt]), F.col("part") + 1)
+
+
+def verified_pairs(met: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[int, ...]]]) -> DataFrame:
+    """a > b within the radius, from groups of bounded size.
+
+    Two fingerprints whose kept bits differ meet at two places, key and (their kept bits' XOR) XOR key; the lesser forms the
+    pair. Those of equal kept bits form it at the place without a turn.
+    """
+    groups = met.groupBy("part", "key").agg(F.sort_array(F.collect_list("fp")).alias("all")).withColumn("kept", _kept_bits(dealt))
+    seconds = groups.select("key", "kept", "all", F.posexplode("all").alias("i", "b"))
+
+    def linked(a: Column) -> Column:
+        apart = a.bitwiseXOR(F.col("b"))
+        kept_apart = apart.bitwiseAND(F.col("kept"))
+        once = F.when(kept_apart == 0, F.col("b").bitwiseAND(F.col("kept")) == F.col("key")).otherwise(F.col("key") < kept_apart.bitwiseXOR(F.col("key")))
+        return (F.bit_count(apart) <= RADIUS) & once
+
+    return seconds.select("b", F.explode(F.filter(F.slice("all", F.col("i") + 2, F.size("all")), linked)).alias("a")).select("a", "b")
 
 
 def stars(met: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[int, ...]]]) -> DataFrame:
@@ -123,7 +141,7 @@ def ties(nodes: DataFrame) -> DataFrame:
     parts = F.array_distinct(F.flatten(F.collect_list(F.element_at(F.array(*[F.array(*[F.lit(3 * b + k) for k in range(3)]) for b in range(3)]), F.col("part") + 1))))
     inner = cut(meeting_places(large.where("own").groupBy("fp").agg(parts.alias("parts")), INNER, F.col("parts")))
     crowded = inner.where(F.col("n") > SMALL)
-    found = [verified_pairs(met.where(F.col("n") <= SMALL)), stars(large, OUTER), verified_pairs(inner.where(F.col("n") <= SMALL)), stars(crowded, INNER), verified_pairs(crowded.where("own"))]
+    found = [verified_pairs(met.where(F.col("n") <= SMALL), OUTER), stars(large, OUTER), verified_pairs(inner.where(F.col("n") <= SMALL), INNER), stars(crowded, INNER), verified_pairs(crowded.where("own"), INNER)]
     # inline() makes plain columns: the union must not inherit what Catalyst infers of those of a checkpoint.
     plain = [d.select(F.inline(F.array(F.struct("a", "b")))) for d in found]
     return reduce(DataFrame.unionByName, plain).distinct()
