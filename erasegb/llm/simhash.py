@@ -16,6 +16,8 @@ alone, 256 at most, whose pairs are verified. So every link is found, or both en
 
 Components come from alternating large-star and small-star steps over these ties, each step cut by checkpoint().
 
+The pipeline's stage links by similarity instead (``similar_groups``): sets of five-word shingles, Jaccard 0.8 or more.
+
 Defined results: a null or empty text, and one without words, has fingerprint zero and links like any other; equal texts
 fall in one component; repeated rows repeat; extra columns are ignored; an empty table gives an empty table; a null id
 keeps its row but is never a component's name unless it is alone there.
@@ -36,6 +38,8 @@ from pyspark.sql import functions as F
 from erasegb.llm.common import cut, lookup, table, whole_text
 
 SHINGLE, SEED, RADIUS, SMALL = 3, 42, 3, 24
+#: Groups by similarity: words a shingle, least Jaccard similarity in tenths, radius of its ball, most members that meet in pairs, hubs of a place with more.
+LONG_SHINGLE, LEAST_TENTHS, WIDE, MEETING, HUBS = 5, 8, 24, 64, 4
 #: The bits of the three blocks.
 BLOCKS = (tuple(range(0, 22)), tuple(range(22, 43)), tuple(range(43, 64)))
 #: (bits left out, bits flipped) of each block, and of each third of a block among the bits of that block.
@@ -43,16 +47,18 @@ OUTER = [(out, tuple(i for i in range(64) if i not in out)) for out in BLOCKS]
 INNER = [(third, tuple(i for i in block if i not in third)) for block in BLOCKS for third in (block[:7], block[7:14], block[14:])]
 
 
-def fingerprint(text: str, shingle: int = SHINGLE) -> int:
-    """The 64-bit SimHash of a text as a signed integer: a bit is set if more than half of the shingles' hashes set it."""
+def shingle_hashes(text: str, shingle: int) -> np.ndarray:
+    """Hashes of a text's shingles, one for each place; of all its words if they are too few; none without words."""
     words = text.encode().lower().split()
-    if not words:
-        return 0
     if len(words) < shingle:
-        grams = [b" ".join(words)]
+        grams = [b" ".join(words)] if words else []
     else:
         grams = map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))
-    hashes = np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), dtype="<u8")
+    return np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), dtype="<u8")
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that more than half of the hashes set, as a signed integer; zero for none."""
     # Eight bytes a hash, counted bit by bit in slices so that a long text needs no 64-fold copy at once.
     counts = np.zeros(64, np.int64)
     for at in range(0, len(hashes), 65_536):
@@ -60,6 +66,11 @@ def fingerprint(text: str, shingle: int = SHINGLE) -> int:
     return int(np.packbits(2 * counts > len(hashes), bitorder="little").view("<i8")[0])
 
 
+def fingerprint(text: str, shingle: int = SHINGLE) -> int:
+    """The 64-bit SimHash of a text as a signed integer: a bit is set if more than half of the shingles' hashes set it."""
+    return majority(shingle_hashes(text, shingle))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """id and fp (signed 64 bits) of every row."""
 
@@ -173,20 +184,117 @@ def components(edges: DataFrame) -> DataFrame:
     return edges
 
 
+def grouped(marked: DataFrame, nodes: DataFrame, edges: DataFrame, id_col: str, node: str) -> DataFrame:
+    """The rows of ``marked`` with component_id, by the components of ``edges`` among ``nodes`` (first: least id, n: rows)."""
+    tied = components(edges)
+    named = nodes.join(tied, nodes[node] == tied["a"], "left").select(node, "first", "n", F.coalesce("b", node).alias("root"))
+    roots = named.groupBy("root").agg(F.min("first").alias("component_id"))
+    found = named.join(roots, "root").select(node, "n", "component_id")
+    return lookup(marked, found, node, "n", marked.count())
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """One row per row of ``docs``: id, fp and component_id, the least id of its component."""
     marked = cut(fingerprints(docs, id_col, text_col, shingle))
     nodes = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n")))
-    tied = components(ties(nodes.select("fp")))
-    named = nodes.join(tied, nodes["fp"] == tied["a"], "left").select("fp", "first", "n", F.coalesce("b", "fp").alias("root"))
-    roots = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    found = named.join(roots, "root").select("fp", "n", "component_id")
-    return lookup(marked, found, "fp", "n", marked.count()).select(id_col, "fp", "component_id")
+    return grouped(marked, nodes, ties(nodes.select("fp")), id_col, "fp").select(id_col, "fp", "component_id")
+
+
+def _leading(size: int, tenths: int) -> int:
+    """How many of a set's least hashes meet one of those of every set that is similar enough."""
+    return size + (-tenths * size // 10) + 1 if size else 0
+
+
+def shingled(docs: DataFrame, id_col: str, text_col: str, shingle: int, tenths: int) -> DataFrame:
+    """id, row (hash of the text), node (hash of the set of shingles), fp, size and lead (least hashes) of every row."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list] = [[], [], [], []]
+            for text in batch.column(2).to_pylist():
+                hashes = shingle_hashes(text, shingle)
+                every = np.unique(hashes)
+                lead = every[: _leading(len(every), tenths)].view("<i8").tolist()
+                for held, x in zip(out, (int(np.int64(np.uint64(xxhash.xxh64_intdigest(every.tobytes())).view("<i8"))), majority(hashes), len(every), lead), strict=True):
+                    held.append(x)
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(x, k) for x, k in zip(out, kinds, strict=True)]], names=[id_col, "row", "node", "fp", "size", "lead"])
+
+    kind = docs.schema[id_col].dataType.simpleString()
+    text = whole_text(text_col)
+    return docs.select(id_col, F.xxhash64(text).alias("row"), text.alias("text")).mapInArrow(run, f"`{id_col}` {kind}, row long, node long, fp long, size long, lead array<long>")
+
+
+def wide_pairs(nodes: DataFrame, tenths: int, radius: int) -> DataFrame:
+    """a > b: nodes that share a leading hash, whose sizes allow the similarity and whose fingerprints lie within the radius.
+
+    A place of up to ``MEETING`` nodes meets in pairs; in a larger one every node meets ``HUBS`` of it, so rows stay linear.
+    """
+
+    def near(x: Column, y: Column) -> Column:
+        sized = 10 * F.least(x["size"], y["size"]) >= tenths * F.greatest(x["size"], y["size"])
+        return sized & (F.bit_count(x["fp"].bitwiseXOR(y["fp"])) <= radius)
+
+    each = nodes.select(F.explode("lead").alias("place"), F.struct("node", "fp", "size").alias("x"))
+    counts = each.groupBy("place").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    met = cut(lookup(each, counts, "place", "n", each.count()).where("n > 1"))
+    small = met.where(F.col("n") <= MEETING).groupBy("place").agg(F.sort_array(F.collect_list("x")).alias("all"))
+    seconds = small.select("all", F.posexplode("all").alias("i", "y"))
+    pairs = seconds.select(F.col("y.node").alias("b"), F.explode(F.filter(F.slice("all", F.col("i") + 2, F.size("all")), lambda x: near(x, F.col("y")))).alias("x")).select("x.node", "b")
+    large = met.where(F.col("n") > MEETING).drop("n")
+    hubs = large.groupBy("place").agg(F.count(F.lit(1)).alias("n"), F.array_distinct(F.array(*[F.min_by("x", F.xxhash64("x.node", F.lit(k))) for k in range(HUBS)])).alias("hubs"))
+    starred = lookup(large, hubs, "place", "n", large.count()).select("x", F.explode("hubs").alias("y")).where(near(F.col("x"), F.col("y")))
+    both = pairs.toDF("a", "b").unionByName(starred.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")))
+    return both.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+
+
+def ball_pairs(nodes: DataFrame) -> DataFrame:
+    """a > b: nodes of equal fingerprints with the least of them, and those least nodes along the ties of the narrow ball."""
+    least = cut(nodes.groupBy("fp").agg(F.min("node").alias("least")))
+    tied = ties(least.select("fp"))
+    far = tied.join(least.select(F.col("fp").alias("a"), F.col("least").alias("x")), "a").join(least.select(F.col("fp").alias("b"), F.col("least").alias("y")), "b")
+    equal = nodes.join(least, "fp").where("node != least").select(F.col("node").alias("x"), F.col("least").alias("y"))
+    return far.select("x", "y").unionByName(equal).select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b"))
+
+
+def similar_pairs(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col: str, shingle: int, tenths: int) -> DataFrame:
+    """Those of ``pairs`` whose sets of shingles are as similar as asked, by the sets themselves."""
+    pairs = cut(pairs.distinct())
+    uses = pairs.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n"))
+    wanted = uses.join(nodes.select("node", "row"), "node")
+    text = whole_text(text_col)
+    texts = docs.select(F.xxhash64(text).alias("row"), text.alias("text")).join(wanted, "row").dropDuplicates(["node"]).select("node", "n", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique(shingle_hashes(t, shingle)).view("<i8").tolist() for t in batch.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sets, pa.list_(pa.int64()))], names=["node", "n", "held"])
+
+    sets = cut(texts.mapInArrow(run, "node long, n long, held array<long>"))
+    total = pairs.count()
+    for side in ("a", "b"):
+        pairs = lookup(pairs, sets.select(F.col("node").alias(side), F.col("n").alias("times"), F.col("held").alias(f"{side}_held")), side, "times", total).drop("times")
+    shared = F.size(F.array_intersect("a_held", "b_held"))
+    return pairs.where(10 * shared >= tenths * (F.size("a_held") + F.size("b_held") - shared)).select("a", "b")
+
+
+def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE) -> DataFrame:
+    """One row per row of ``docs``: id, row (hash of the text) and component_id, the least id of its component.
+
+    Links are pairs whose sets of shingles have a Jaccard similarity of ``tenths`` / 10 or more. Two such sets share one of
+    their least hashes, and their fingerprints differ in some ten bits of 64, so the ball is wide and is searched among those
+    that share such a hash; the ties of the narrow ball are tried too, for they connect crowds.
+    """
+    marked = cut(shingled(docs, id_col, text_col, shingle, tenths))
+    nodes = cut(marked.groupBy("node").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n"), F.min("row").alias("row"), F.min("fp").alias("fp"), F.first("size").alias("size"), F.first("lead").alias("lead")))
+    pairs = wide_pairs(nodes, tenths, radius).unionByName(ball_pairs(nodes.select("node", "fp")))
+    edges = similar_pairs(docs, nodes, pairs, text_col, shingle, tenths)
+    return grouped(marked.select(id_col, "row", "node"), nodes.select("node", "first", "n"), edges, id_col, "node").select(id_col, "row", "component_id")
 
 
-def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` whose id names their component; of rows with the same id and fingerprint group, one."""
-    found = near_duplicates(docs, id_col, text_col)
+def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE) -> DataFrame:
+    """The rows of ``docs`` whose id names their component of similar texts; of rows with the same id, one."""
+    found = similar_groups(docs, id_col, text_col, shingle, tenths, radius)
     leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col)))).select(F.col(id_col).alias("__id")).distinct()
     rows = docs.join(leaders, F.col(id_col).eqNullSafe(F.col("__id")), "left_semi")
     return rows.dropDuplicates([id_col])
