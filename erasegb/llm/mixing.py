@@ -11,7 +11,7 @@ Ranks come from two levels, so no task sees a whole source: rows are dealt by (s
 per such stratum (pre-aggregated), and the running count of the strata of a source, a small table, is added to the rank
 inside the stratum.
 
-Defined results: a null text has size 0; a null source is a source of its own and the last; documents of size 0 take
+Defined results: a null text has size 0; a row with a null id is drawn by its text; a null source is a source of its own and the last; documents of size 0 take
 nothing; repeated rows are rows of their own; an empty table gives an empty table; clashing extra columns survive, for
 internal names start with two underscores.
 """
@@ -37,6 +37,11 @@ def size_class(size: Column) -> Column:
     return F.when(size < 16, size).otherwise(octave * 8 + fine).cast("long")
 
 
+def row_key(id_col: str, text_col: str) -> Column:
+    """What a row is drawn by: its id, or the hash of its text where the id is null."""
+    return F.coalesce(F.col(id_col).cast("string"), F.concat(F.lit("null:"), F.xxhash64(whole_text(text_col)).cast("string")))
+
+
 def drawn(key: Column, seed: int) -> Column:
     """A seeded whole number of 60 bits."""
     return F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), key.cast("string"))), 1, 15), 16, 10).cast("long")
@@ -61,7 +66,7 @@ def source_targets(sized: DataFrame, weights: Sequence[float], share: float, epo
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = WEIGHTS, share: float = TOTAL_SHARE, epochs: float = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
     """All rows and columns of ``docs`` with size, source_size, target and taken (words taken, repeats counted)."""
     size = n_words(whole_text(text_col))
-    sized = docs.drop("size", "source_size", "target", "taken").withColumns({"__size": size, "__null": F.col(source_col).isNull(), "__source": F.coalesce(F.col(source_col).cast("string"), F.lit("")), "__draw": drawn(F.col(id_col), seed)})
+    sized = docs.drop("size", "source_size", "target", "taken").withColumns({"__size": size, "__null": F.col(source_col).isNull(), "__source": F.coalesce(F.col(source_col).cast("string"), F.lit("")), "__draw": drawn(row_key(id_col, text_col), seed)})
     sized = sized.withColumns({"__class": size_class(F.col("__size")), "__bucket": F.shiftright("__draw", 54)})
     targets = source_targets(sized, weights, share, epochs)
     stratum = ["__null", "__source", "__class", "__bucket"]
