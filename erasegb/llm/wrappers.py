@@ -7,18 +7,17 @@ what only one side has becomes an optional group, folded groups stay repeated, t
 texts that are equal on all pages of a host stay template. There is no union: alternatives stand one after the other as
 optional groups.
 
-A slot is content by its place: inside the article (``article`` or ``main`` elements, the role main, or else the subtree of
-the host with most slot text), and not inside navigation, headers and footers, asides, forms, scripts, or elements whose
-marks say menu, advert, notice, sidebar or reader comment. Where a host has no article element, template text (equal on all
-of ``TEMPLATE_PAGES`` pages or more) is not content either. Each page is then matched with its host's wrapper: its texts
-go by the slots they fall in.
+A slot is content by its place: inside the article (``article`` or ``main`` elements, the role main, or else, on a page
+that has none, the subtree of its slots with most text by its host's pages), and not inside navigation, headers and footers, asides, forms, scripts, or elements whose
+marks say menu, advert, notice, sidebar or reader comment. Where a page has no article element, template text (equal on all
+of ``TEMPLATE_PAGES`` pages or more) is not content either.
 
 Only shapes are gathered by host, counted by each task before they move, so a host with a third of all pages sends a few rows.
 Wrappers join their pages by host: by broadcast where their size is measured to be below ``BROADCAST`` characters, else by a
 shuffle that AQE may split.
 
-Defined results: a null or empty page, and one without article text, gives an empty text; a null url, or one that is not
-one, is a host of its own; unclosed and stray tags are taken as browsers do in kind; repeated rows repeat; extra columns
+Defined results: a null or empty page, and one of template texts alone, gives an empty text; a page whose url is null, or not
+one, has no host and goes by its own texts, of which those in no element are not content; unclosed and stray tags are taken as browsers do in kind; repeated rows repeat; extra columns
 are ignored; an empty table gives an empty table.
 """
 
@@ -269,30 +268,44 @@ def infer(shapes: list[tuple[str, int, dict]]) -> dict:
     return {"items": wrapper, "texts": seen, "pages": sum(n for _, n, _ in shapes)}
 
 
-def content_paths(wrapper: dict) -> list[str]:
-    """Paths of the slots that hold the article's text."""
+def slots_of(wrapper: dict) -> dict[str, list]:
+    """[characters on a page that has it, is template] of every slot path outside menus and the like."""
     texts = wrapper["texts"]
-    template = {p for p, (low, high, pages, _) in texts.items() if low == high and pages >= TEMPLATE_PAGES}
-    inside = [p for p in paths_of(wrapper["items"]) if not is_outside(p)]
-    article = [p for p in inside if is_article(p)]
+    inside = {p for p in paths_of(wrapper["items"]) if not is_outside(p) and p in texts}
+    return {p: [chars / max(pages, 1), low == high and pages >= TEMPLATE_PAGES] for p, (low, high, pages, chars) in texts.items() if p in inside}
+
+
+def content_paths(slots: dict[str, list], own: set[str]) -> set[str]:
+    """Those of a page's ``own`` paths that hold the article's text, by the slots of its host."""
+    inside = {p for p in own if p in slots}
+    article = {p for p in inside if is_article(p)}
     if article:
-        return sorted(set(article))
-    inside = [p for p in inside if p not in template]
-    # No article element: the deepest subtree that holds at least four fifths of the slots' characters.
-    total = sum(texts[p][3] for p in set(inside) if p in texts)
+        return article
+    inside = {p for p in inside if not slots[p][1]}
+    # No article element on this page: the deepest subtree of its slots that holds at least four fifths of their characters.
+    total = sum(slots[p][0] for p in inside)
     best = ""
-    for path in sorted(set(inside)):
+    for path in sorted(inside):
         labels = path.split("/")
         for k in range(1, len(labels)):
             root = "/".join(labels[:k])
-            held = sum(texts[p][3] for p in set(inside) if p in texts and (p == root or p.startswith(root + "/")))
+            held = sum(slots[p][0] for p in inside if p == root or p.startswith(root + "/"))
             if 5 * held >= 4 * total and len(root) > len(best):
                 best = root
-    return sorted({p for p in inside if p == best or p.startswith(best + "/")} if best else set(inside))
+    return {p for p in inside if p == best or p.startswith(best + "/")} if best else inside
+
+
+def alone(tokens: list[tuple[str, str | None]]) -> dict[str, list]:
+    """The slots of a page without a host: its own texts, those that stand in an element."""
+    out: dict[str, list] = {}
+    for path, text in tokens:
+        if text is not None and path != "#" and not is_outside(path[1:]):
+            out.setdefault(path[1:], [0, False])[0] += len(text)
+    return out
 
 
 def wrappers(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """host, wrapper (JSON) and content (paths of article slots)."""
+    """host, wrapper (JSON) and slots (JSON of what slots_of() finds) of every host; pages without one are left out."""
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[tuple[str, str], list] = {}
@@ -337,28 +350,42 @@ def wrappers(pages: DataFrame, url_col: str = "url", html_col: str = "html") ->
 
     def whole(key, part):
         found = infer(pooled(list(zip(part["shape"].to_pylist(), part["n"].to_pylist(), part["texts"].to_pylist(), strict=True))))
-        return pa.table({"host": [key[0].as_py()], "wrapper": [json.dumps(found["items"], separators=(",", ":"))], "content": [content_paths(found)]})
+        return pa.table({"host": [key[0].as_py()], "wrapper": [json.dumps(found["items"], separators=(",", ":"))], "slots": [json.dumps(slots_of(found), separators=(",", ":"))]})
 
-    shapes = pages.select(host_name(url_col).alias("host"), html_col).mapInArrow(gather, "host string, shape string, n long, texts string")
+    shapes = pages.select(host_name(url_col).alias("host"), html_col).where("host != ''").mapInArrow(gather, "host string, shape string, n long, texts string")
     salted = shapes.withColumn("salt", F.pmod(F.xxhash64("shape"), F.lit(SALTS)))
     partials = salted.groupBy("host", "salt").applyInArrow(partial, "host string, shape string, n long, texts string")
-    return partials.groupBy("host").applyInArrow(whole, "host string, wrapper string, content array<string>")
+    return partials.groupBy("host").applyInArrow(whole, "host string, wrapper string, slots string")
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """id, url, text of every row."""
-    learned = cut(wrappers(pages, url_col, html_col)).select("host", "content")
-    size = learned.agg(F.sum(F.length("host") + F.length(F.array_join("content", "/")))).first()[0] or 0
+    learned = cut(wrappers(pages, url_col, html_col)).select("host", "slots")
+    size = learned.agg(F.sum(F.length("host") + F.length("slots"))).first()[0] or 0
     rows = pages.select(F.col(id_col), F.col(url_col), F.col(html_col), host_name(url_col).alias("host"))
-    joined = rows.join(F.broadcast(learned) if size <= BROADCAST else learned, "host", "left").select(id_col, url_col, html_col, "content")
+    joined = rows.join(F.broadcast(learned) if size <= BROADCAST else learned, "host", "left").select(id_col, url_col, html_col, "slots")
     kinds = {f.name: f.dataType.simpleString() for f in pages.schema}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        chosen: dict[tuple[str, frozenset], set[str]] = {}
+        read: dict[str, dict] = {}
         for batch in batches:
             texts = []
-            for page, content in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                slots = {"#" + p for p in content or []}
-                texts.append("\n".join(text for path, text in stream(page) if path in slots))
+            for page, slots in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                tokens = stream(page)
+                own = frozenset(path[1:] for path, text in tokens if text is not None)
+                if slots is None:
+                    content = content_paths(alone(tokens), own)
+                else:
+                    if len(chosen) > 20_000:
+                        chosen.clear()
+                        read.clear()
+                    if slots not in read:
+                        read[slots] = json.loads(slots)
+                    if (slots, own) not in chosen:
+                        chosen[slots, own] = content_paths(read[slots], own)
+                    content = chosen[slots, own]
+                texts.append("\n".join(text for path, text in tokens if text is not None and path[1:] in content))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string())], names=[id_col, url_col, "text"])
 
     return joined.mapInArrow(run, f"`{id_col}` {kinds[id_col]}, `{url_col}` {kinds[url_col]}, text string")
