@@ -10,7 +10,7 @@ optional groups.
 A slot is content by its place: inside the article (``article`` or ``main`` elements, the role main, or else, on a page
 that has none, the subtree of its slots with most text by its host's pages), and not inside navigation, headers and footers, asides, forms, scripts, or elements whose
 marks say menu, advert, notice, sidebar or reader comment. Where a page has no article element, template text (equal on all
-of ``TEMPLATE_PAGES`` pages or more) is not content either.
+of ``TEMPLATE_PAGES`` pages or more) is not content either. Pages are not matched with their wrapper: texts go by their paths, so slots of one path are not told apart.
 
 Only shapes are gathered by host, counted by each task before they move, so a host with a third of all pages sends a few rows.
 Wrappers join their pages by host: by broadcast where their size is measured to be below ``BROADCAST`` characters, else by a
