@@ -1,20 +1,24 @@
 """Operator 8: toxicity from the nearest labelled examples by exact TF-IDF cosine over a block-max inverted index.
 
 Fitting uses a bounded sample of labelled rows: up to ``EXAMPLES`` of each label, the first by a hash of the id, from rows
-whose crc32(id) mod 4 is not 2. Its terms (runs of five letters inside ``^word$``, or a shorter word whole) are counted, and the
-``TERMS`` most associated with label 1 (chi-square of at least ``LEAST_CHI``) are the vocabulary: whole words would miss an
-insult's inflected forms. Examples become unit TF-IDF vectors in an inverted index whose postings are cut into blocks of
-``BLOCK`` examples with the greatest weight of each; a query takes blocks in the order of their bounds and stops when no
-bound reaches the K-th cosine, so the K nearest are exact, equal cosines going by place in the index. Their labels vote
-with weight 1 / (distance + ``NEAR``), against as many votes for label 0 at distance ``FAR``. Leave-one-out votes of the examples, weighted back to the labels' true shares and made
-monotone by pooling, map a vote to a calibrated score; a text without any term of the vocabulary has the share of label 1
-among such examples. The evidence are the ids of the neighbours.
+whose crc32(id) mod 4 is not 2. All of them are indexed, by all their terms: a word's first ``STEM`` letters, for whole words
+would miss an insult's inflected forms. No term is chosen or dropped. Examples are unit vectors of (1 + ln tf) ln((1 + n) / df).
 
-The model is bounded by the parameters (a few MB), so it is broadcast. Every whole text is scored in one narrow pass.
+A text is asked passage by passage (``WINDOW`` words), because an insult's weight drowns in a whole text. The inverted index is
+cut into blocks of ``BLOCK`` examples with the greatest weight of each term in each. The K-th cosine is at least the K-th
+greatest share that one term alone gives; blocks whose bound is below that cannot hold one of the K nearest, and their
+postings are not read. So the nearest are exact, equal cosines going by place in the index.
+
+The neighbours' labels vote with weight 1 / (distance + ``NEAR``); a text's vote is the mean of its two greatest. Votes of
+the examples themselves, each without its own entry, weighted back to the labels' true shares and made monotone by pooling, map
+a vote to a calibrated score. A text without any known term has the share of label 1 among such examples. The
+evidence are the ids of the neighbours of the passage of the greatest vote.
+
+The model is bounded by the sample (some ten MB), so it is broadcast. Every whole text is scored in one narrow pass.
 
 Defined results: a null or empty text has no terms; ids without a label, or with a null one, are not learned from; if an id
-has several labels the greatest counts; without any usable label every score is 0; repeated rows repeat; extra columns are
-ignored; an empty table gives an empty table.
+has several labels the greatest counts, and if it has several texts the least; without any usable label every score is 0;
+repeated rows repeat; extra columns are ignored; an empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -32,109 +36,112 @@ from pyspark.sql import functions as F
 from erasegb.llm.common import cut, table, whole_text
 
 #: Most examples of label 0 and of label 1.
-EXAMPLES = (8_000, 2_000)
-TERMS, LEAST_CHI, LEAST_DOCS = 256, 25.0, 3
-K, BLOCK, NEAR, THRESHOLD = 15, 64, 0.05, 0.3
-#: Distance at which K examples of label 0 are thought to stand, so that far neighbours alone don't decide.
-FAR = 0.6
-GRAM = 5
-#: Memoised words and term signatures of a worker.
-MEMO, MEMOISED = 300_000, 100
+EXAMPLES = (900, 300)
+K, WINDOW, STEM, BLOCK = 25, 8, 6, 64
+NEAR, THRESHOLD = 0.05, 0.3
+#: Passages asked at one go; memoised passages of a worker.
+AT_ONCE, ASKED = 128, 20_000
 _words = regex.compile(r"\p{L}+").findall
 
 
-def terms_of(word: str) -> set[str]:
-    """The letter runs inside a word with its ends marked; the marked word itself where it is shorter than a run."""
-    marked = f"^{word}$"
-    return {marked[i : i + GRAM] for i in range(max(1, len(marked) - GRAM + 1))}
-
-
 @dataclass
 class Model:
+    """Examples by place, terms by number, and the index."""
+
     terms: dict[str, int]
     idf: np.ndarray
     ids: list
     labels: np.ndarray
-    postings: list  # of each term: (places, weights, {block: (from, to)}, block numbers, block maxima)
-    steps: tuple[np.ndarray, np.ndarray]
-    no_terms: float
-    k: int = K
-    seen: dict = field(default_factory=dict)
-    known: dict = field(default_factory=dict)
-
-    def signature(self, text: str) -> tuple:
-        """(term, times) of a text, sorted."""
-        terms, known = self.terms, self.known
-        found: Counter = Counter()
-        for word, times in Counter(_words(text.lower())).items():
-            hit = known.get(word)
-            if hit is None:
-                hit = tuple(terms[t] for t in terms.keys() & terms_of(word))
-                if len(word) <= MEMOISED:
-                    if len(known) >= MEMO:
-                        known.clear()
-                    known[word] = hit
-            for t in hit:
-                found[t] += times
-        return tuple(sorted(found.items()))
-
-    def weights(self, signature: tuple) -> tuple[list[int], np.ndarray]:
-        at = [t for t, _ in signature]
-        w = (1 + np.log([n for _, n in signature])) * self.idf[at]
-        return at, w / np.sqrt((w * w).sum())
-
-    def nearest(self, signature: tuple, skip: int = -1) -> list[tuple[float, int]]:
-        """The K examples of greatest cosine, best first, ties by place; ``skip`` is left out."""
-        at, w = self.weights(signature)
-        bound = np.zeros(-(-len(self.ids) // BLOCK))
-        for t, x in zip(at, w, strict=True):
-            _, _, _, blocks, most = self.postings[t]
-            bound[blocks] += x * most
-        order = np.argsort(-bound, kind="stable")
-        best: list[tuple[float, int]] = []
-        at_once, i = 2, 0
-        while i < len(order) and bound[order[i]] > 0:
-            least = best[-1][0] - 1e-9 if len(best) == self.k else 0.0
-            if bound[order[i]] < least:
-                break
-            chosen = order[i : i + at_once]
-            chosen = chosen[bound[chosen] >= max(least, 1e-300)]
-            i, at_once = i + at_once, at_once * 4
-            score = np.zeros(len(chosen) * BLOCK)
-            for n, b in enumerate(chosen) if len(chosen) <= 2 else ():
-                for t, x in zip(at, w, strict=True):
-                    places, weights, spans, _, _ = self.postings[t]
-                    if (span := spans.get(int(b))) is not None:
-                        score[places[span[0] : span[1]] + (n - b) * BLOCK] += x * weights[span[0] : span[1]]
-            if len(chosen) > 2:  # many blocks: all postings of a term that lie in them at one go
-                slot = np.full(len(bound), -1)
-                slot[chosen] = np.arange(len(chosen))
-                for t, x in zip(at, w, strict=True):
-                    places, weights, _, _, _ = self.postings[t]
-                    inside = slot[places // BLOCK]
-                    kept = inside >= 0
-                    score[inside[kept] * BLOCK + places[kept] % BLOCK] += x * weights[kept]
-            hit = np.flatnonzero(score >= max(least, 1e-300))
-            found = zip(score[hit].tolist(), (chosen[hit // BLOCK] * BLOCK + hit % BLOCK).tolist(), strict=True)
-            best = sorted(best + [h for h in found if h[1] != skip], key=lambda h: (-round(h[0], 10), h[1]))[: self.k]
-        return best
-
-    def vote(self, near: list[tuple[float, int]]) -> float:
-        weight = np.array([1 / (max(0.0, 1 - c) + NEAR) for c, _ in near])
-        return float((weight * self.labels[[i for _, i in near]]).sum() / (weight.sum() + self.k / (FAR + NEAR)))
-
-    def score(self, text: str) -> tuple[float, list]:
-        signature = self.signature(text)
-        if not signature or not self.ids:
-            return self.no_terms, []
-        if signature not in self.seen:
-            if len(self.seen) >= MEMO:
-                self.seen.clear()
-            near = self.nearest(signature)
-            cuts, levels = self.steps
-            calibrated = float(levels[np.searchsorted(cuts, self.vote(near) + 1e-9, "right") - 1]) if near else self.no_terms
-            self.seen[signature] = calibrated, [self.ids[i] for _, i in near]
-        return self.seen[signature]
+    most: np.ndarray  # greatest weight by term and block
+    sure: np.ndarray  # the (K + 1)-th greatest weight by term, 0 if fewer hold it
+    start: np.ndarray  # of the postings of each (term, block), term by term
+    places: np.ndarray
+    held: np.ndarray  # weights of the postings
+    steps: tuple[np.ndarray, np.ndarray] = (np.array([-1.0]), np.array([0.0]))
+    no_terms: float = 0.0
+    asked: dict = field(default_factory=dict)
+
+    def weighed(self, passages: list[list[int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(passage, term, weight) of unit vectors, in order of passages."""
+        of = np.repeat(np.arange(len(passages)), [len(p) for p in passages])
+        keys, times = np.unique(of * len(self.idf) + np.fromiter((t for p in passages for t in p), np.int64, len(of)), return_counts=True)
+        of, terms = np.divmod(keys, len(self.idf))
+        weights = (1 + np.log(times)) * self.idf[terms]
+        return of, terms, weights / np.sqrt(np.bincount(of, weights * weights))[of]
+
+    def nearest(self, passages: list[list[int]], own: list[int] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(passage, place, cosine) of the K nearest of each passage, best first; an ``own`` place of 0 or more is left out."""
+        of, terms, weights = self.weighed(passages)
+        n, blocks, size = len(passages), self.most.shape[1], len(self.ids)
+        first = np.flatnonzero(np.diff(of, prepend=-1))
+        most = self.most[terms]
+        bound = np.add.reduceat(most * weights[:, None], first, axis=0)
+        enough = np.maximum.reduceat(self.sure[terms] * weights, first)
+        entry, block = np.divmod(np.flatnonzero((bound >= enough[:, None] - 1e-6)[of] & (most > 0)), blocks)
+        at = terms[entry] * blocks + block
+        long = self.start[at + 1] - self.start[at]
+        i = np.repeat(self.start[at] - (np.cumsum(long) - long), long) + np.arange(long.sum())
+        cosines = np.bincount(np.repeat(of[entry] * size, long) + self.places[i], np.repeat(weights[entry], long) * self.held[i], n * size)
+        for j, k in enumerate(own or []):
+            if k >= 0:
+                cosines[j * size + k] = 0
+        # In an unopened block nothing was added. Rounding makes equal vectors equal whatever the order of sums.
+        found = np.round(cosines * 1e6).astype(np.float32).reshape(n, size)
+        least = np.partition(found, -K, axis=1)[:, -K] if size > K else np.zeros(n)
+        hit = np.flatnonzero(found >= np.maximum(least, 1)[:, None])
+        of, place = np.divmod(hit, size)
+        order = np.lexsort((place, -found[of, place], of))
+        of, place = of[order], place[order]
+        rank = np.arange(len(of)) - np.searchsorted(of, np.arange(n))[of]
+        of, place = of[rank < K], place[rank < K]
+        return of, place, found[of, place] / 1e6
+
+    def votes(self, texts: list[str], own: list[int] | None = None) -> list[tuple[float, list] | None]:
+        """(vote, evidence) of every text; None for one without a known term."""
+        found: list[list[float]] = [[] for _ in texts]
+        proof: list[list] = [[] for _ in texts]
+        waiting: list[tuple[int, str, list[int]]] = []
+
+        def take(i: int, vote: float, near: np.ndarray) -> None:
+            if not found[i] or vote > found[i][0]:
+                proof[i] = [self.ids[k] for k in near]
+            found[i] = sorted([*found[i], vote], reverse=True)[:2]
+
+        def ask() -> None:
+            of, near, cosines = self.nearest([p for _, _, p in waiting], None if own is None else [own[i] for i, _, _ in waiting])
+            weight = 1 / (np.maximum(0, 1 - cosines) + NEAR)
+            ayes, all_ = np.bincount(of, weight * self.labels[near], len(waiting)), np.bincount(of, weight, len(waiting))
+            share = np.round(ayes / np.maximum(all_, 1e-9), 6).tolist()
+            ends = np.searchsorted(of, np.arange(len(waiting) + 1)).tolist()
+            for j, (i, passage, _) in enumerate(waiting):
+                held = near[ends[j] : ends[j + 1]]
+                take(i, share[j], held)
+                if own is None:
+                    if len(self.asked) >= ASKED:
+                        self.asked.clear()
+                    self.asked[passage] = share[j], held
+            waiting.clear()
+
+        get = self.terms.get
+        for i, text in enumerate(texts if self.ids else []):
+            words = _words(text.lower())
+            for k in range(0, len(words), WINDOW):
+                part = words[k : k + WINDOW]
+                passage = " ".join(part)
+                if own is None and passage in self.asked:
+                    take(i, *self.asked[passage])
+                elif numbers := [t for w in part if (t := get(w[:STEM])) is not None]:
+                    waiting.append((i, passage, numbers))
+                    if len(waiting) == AT_ONCE:
+                        ask()
+        if waiting:
+            ask()
+        return [(sum(v) / len(v), p) if v else None for v, p in zip(found, proof, strict=True)]
+
+    def scores(self, texts: list[str]) -> list[tuple[float, list]]:
+        """(calibrated score, evidence) of every text."""
+        cuts, levels = self.steps
+        return [(self.no_terms, []) if v is None else (float(levels[np.searchsorted(cuts, v[0] + 1e-9, "right") - 1]), v[1]) for v in self.votes(texts)]
 
 
 def pooled(votes: np.ndarray, labels: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -164,74 +171,62 @@ def sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label
     return cut(texts), {y: n / min(n, examples[y]) for y, n in counts.items()}
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", examples: tuple[int, int] = EXAMPLES, terms: int = TERMS) -> Model:
+def indexed(rows: list[tuple]) -> Model:
+    """The index of (id, label, {term: times}); examples without terms are left out."""
+    rows = [r for r in rows if r[2]]
+    # Examples led by the same term, most often one of the same language, stand together, so that blocks differ in their maxima.
+    rows = sorted(rows, key=lambda r: (min(r[2], key=lambda t: (-r[2][t], t)), str(r[0])))
+    names = sorted({t for r in rows for t in r[2]})
+    terms = {t: i for i, t in enumerate(names)}
+    long = np.array([len(r[2]) for r in rows], int)
+    place = np.repeat(np.arange(len(rows)), long)
+    term = np.fromiter((terms[t] for r in rows for t in r[2]), np.int64, len(place))
+    times = np.fromiter((n for r in rows for n in r[2].values()), float, len(place))
+    df = np.bincount(term, minlength=len(terms))
+    idf = np.log((1 + len(rows)) / np.maximum(df, 1))
+    weight = (1 + np.log(times)) * idf[term]
+    weight = weight / np.sqrt(np.bincount(place, weight * weight, len(rows)))[place]
+    blocks = max(1, -(-len(rows) // BLOCK))
+    most = np.zeros((len(terms), blocks))
+    np.maximum.at(most, (term, place // BLOCK), weight)
+    order = np.lexsort((place, term))
+    start = np.concatenate([[0], np.cumsum(np.bincount(term * blocks + place // BLOCK, minlength=len(terms) * blocks))])
+    sure = np.zeros(len(terms))
+    by_weight = np.lexsort((-weight, term))
+    rank = np.arange(len(term)) - np.concatenate([[0], np.cumsum(df)])[term[by_weight]]
+    sure[term[by_weight[rank == K]]] = weight[by_weight[rank == K]]
+    return Model(terms, idf, [r[0] for r in rows], np.array([r[1] for r in rows], float), most, sure, start.astype(np.int32), place[order], weight[order])
+
+
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", examples: tuple[int, int] = EXAMPLES) -> Model:
     rows, stands_for = sample(docs, labels, id_col, text_col, label_col, examples)
+    kind = rows.schema["id"].dataType.simpleString()
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        every: Counter = Counter()
-        toxic: Counter = Counter()
         for batch in batches:
-            for label, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = set().union(*map(terms_of, set(_words(text.lower())))) if text else set()
-                every.update(found)
-                if label:
-                    toxic.update(found)
-        names = list(every)
-        for i in range(0, len(names), 50_000):
-            part = names[i : i + 50_000]
-            yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([every[t] for t in part], pa.int64()), pa.array([toxic[t] for t in part], pa.int64())], names=["term", "n", "p"])
-
-    sizes = {r["label"]: r["count"] for r in rows.groupBy("label").count().collect()}
-    total, positive = sum(sizes.values()), sizes.get(1, 0)
-    counted = rows.select("label", "text").mapInArrow(count, "term string, n long, p long").groupBy("term").agg(F.sum("n").alias("n"), F.sum("p").alias("p"))
-    n, p = F.col("n").cast("double"), F.col("p").cast("double")
-    lead = p * (total - positive - (n - p)) - (n - p) * (positive - p)
-    chi = F.lit(float(total)) * lead * lead / (n * F.greatest(F.lit(total) - n, F.lit(1.0)) * F.lit(float(max(positive, 1))) * F.lit(float(max(total - positive, 1))))
-    chosen = counted.where((F.col("p") >= LEAST_DOCS) & (lead > 0)).select("term", "n", F.round(chi, 6).alias("chi")).where(F.col("chi") >= LEAST_CHI)
-    vocabulary = chosen.orderBy(F.desc("chi"), "term").limit(terms).collect()
-    model = Model({r["term"]: i for i, r in enumerate(vocabulary)}, np.array([np.log((1 + total) / (1 + r["n"])) + 1 for r in vocabulary]), [], np.zeros(0), [], (np.array([-1.0]), np.array([0.0])), 0.0)
-    spread = model
-
-    def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [spread.signature(t) for t in batch.column(2).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([[t for t, _ in s] for s in found], pa.list_(pa.int32())), pa.array([[c for _, c in s] for s in found], pa.list_(pa.int32()))], names=["id", "label", "terms", "times"])
+            found: list[Counter] = []
+            for text in batch.column(2).to_pylist():
+                found.append(Counter(w[:STEM] for w in _words(text.lower())))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([list(c) for c in found], pa.list_(pa.string())), pa.array([list(c.values()) for c in found], pa.list_(pa.int32()))], names=["id", "label", "terms", "times"])
+
+    held = rows.select("id", "label", "text").mapInArrow(count, f"id {kind}, label int, terms array<string>, times array<int>").collect()  # sum(examples) rows at most
+    bare = Counter(r["label"] for r in held if not r["terms"])
+    model = indexed([(r["id"], r["label"], dict(zip(r["terms"], r["times"], strict=True))) for r in held])
+    model.no_terms = stands_for.get(1, 0.0) * bare[1] / (stands_for.get(1, 0.0) * bare[1] + stands_for.get(0, 0.0) * bare[0] + 1)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
 
-    kind = rows.schema["id"].dataType.simpleString()
-    held = rows.select("id", "label", "text").mapInArrow(vectors, f"id {kind}, label int, terms array<int>, times array<int>").collect()
-    return indexed(model, sorted(held, key=lambda r: str(r["id"])), stands_for)
-
-
-def indexed(model: Model, held: list, stands_for: dict[int, float]) -> Model:
-    """Fills the index, the calibration and the score of texts without terms from the examples' vectors."""
-    bare = [r for r in held if not r["terms"]]
-    mass = {y: stands_for.get(y, 0.0) * sum(r["label"] == y for r in bare) for y in (0, 1)}
-    model.no_terms = mass[1] / (mass[0] + mass[1] + 1.0)
-    used = [(r, tuple(zip(r["terms"], r["times"], strict=True))) for r in held if r["terms"]]
-    # Examples that lean on the same term stand together, so that blocks differ in their maxima.
-    used.sort(key=lambda u: (min(u[1], key=lambda x: (-x[1] * model.idf[x[0]], x[0]))[0], u[1]))
-    model.ids, model.labels = [r["id"] for r, _ in used], np.array([r["label"] for r, _ in used], float)
-    lists: list[list] = [[] for _ in model.terms]
-    for place, (_, signature) in enumerate(used):
-        at, w = model.weights(signature)
-        for t, x in zip(at, w, strict=True):
-            lists[t].append((place, x))
-    for entries in lists:
-        places, weights = np.array([p for p, _ in entries], np.int64), np.array([x for _, x in entries], float)
-        blocks, starts = np.unique(places // BLOCK, return_index=True)
-        stops = [*starts[1:].tolist(), len(places)]
-        most = np.maximum.reduceat(weights, starts) if len(places) else np.zeros(0)
-        model.postings.append((places, weights, {int(b): (int(i), int(j)) for b, i, j in zip(blocks, starts, stops, strict=True)}, blocks, most))
-    votes, own = [], []
-    memo: dict = {}
-    for place, (r, signature) in enumerate(used):
-        key = (signature, r["label"])
-        if key not in memo:  # examples of equal vector and label have equal leave-one-out neighbours but for ties
-            near = model.nearest(signature, skip=place)
-            memo[key] = model.vote(near) if near else 0.0
-        votes.append(memo[key])
-        own.append(stands_for.get(r["label"], 1.0))
-    model.steps = pooled(np.array(votes), model.labels, np.array(own))
+    def leave_one_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        judge = shared.value
+        at = {k: i for i, k in enumerate(judge.ids)}
+        for batch in batches:
+            found = judge.votes(batch.column(2).to_pylist(), [at.get(k, -1) for k in batch.column(0).to_pylist()])
+            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array([v and v[0] for v in found], pa.float64())], names=["label", "vote"])
+
+    # Few rows but long work: dealt out over more tasks than the sample's own.
+    dealt = rows.select("id", "label", "text").repartition(docs.sparkSession.sparkContext.defaultParallelism, "id")
+    own = [r for r in dealt.mapInArrow(leave_one_out, "label int, vote double").collect() if r["vote"] is not None]
+    own.sort(key=lambda r: (r["vote"], r["label"]))
+    model.steps = pooled(np.array([r["vote"] for r in own]), np.array([r["label"] for r in own], float), np.array([stands_for.get(r["label"], 1.0) for r in own]))
     return model
 
 
@@ -243,7 +238,7 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         judge = shared.value
         for batch in batches:
-            found = [judge.score(t) for t in batch.column(1).to_pylist()]
+            found = judge.scores(batch.column(1).to_pylist())
             scores = [s for s, _ in found]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array([int(s >= THRESHOLD) for s in scores], pa.int32()), pa.array([e for _, e in found], pa.list_(batch.schema.field(0).type))], names=[id_col, "score", "predicted", "evidence"])
 
@@ -259,7 +254,8 @@ def kept(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         judge = shared.value
         for batch in batches:
-            yield batch.filter(pa.array([judge.score(t or "")[0] < THRESHOLD for t in batch.column(at).to_pylist()], pa.bool_()))
+            found = judge.scores([t or "" for t in batch.column(at).to_pylist()])
+            yield batch.filter(pa.array([s < THRESHOLD for s, _ in found], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
 
