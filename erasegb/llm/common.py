@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: A key is hot when it holds more than one row in this many; so at most this many keys are hot.
 HOT_SHARE = 200
+#: Into how many parts the rows of a hot key with a large value are dealt.
+SALTS = 32
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -41,17 +43,25 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def lookup(rows: DataFrame, values: DataFrame, key: str, count: str, total: int) -> DataFrame:
+def lookup(rows: DataFrame, values: DataFrame, key: str, count: str, total: int, weight: Column | None = None, heavy: int = 0) -> DataFrame:
     """Left join of ``rows`` with ``values`` (one row per key, ``count`` = rows that hold it) that no hot key can stall.
 
     Keys of more than ``total / HOT_SHARE`` rows go by a broadcast of at most ``HOT_SHARE`` rows, by construction of
-    the threshold; the others by a shuffle in which no key exceeds that share. ``key`` must not be null.
+    the threshold; the others by a shuffle in which no key exceeds that share. Where a value can be large, ``weight`` measures
+    it: hot values of more than ``heavy`` are not broadcast but dealt ``SALTS`` times. ``key`` must not be null.
     """
     bar = max(1, total // HOT_SHARE)
-    hot = F.broadcast(values.where(F.col(count) > bar).limit(HOT_SHARE).withColumn("__hot", F.lit(True)))
-    cold = values.where(F.col(count) <= bar)
     kept = [c for c in values.columns if c != key]
-    seen = rows.join(hot, key, "left")
-    by_hot = seen.where("__hot").drop("__hot")
-    by_key = seen.where("__hot is null").drop("__hot", *kept).join(cold, key, "left")
-    return by_hot.unionByName(by_key)
+    light = F.lit(True) if weight is None else weight <= heavy
+    hot = values.where(F.col(count) > bar).withColumn("__light", light)
+    cold = values.where(F.col(count) <= bar)
+    if weight is None:
+        seen = rows.join(F.broadcast(hot.limit(HOT_SHARE)), key, "left")
+        by_key = seen.where("__light is null").drop("__light", *kept).join(cold, key, "left")
+        return seen.where("__light").drop("__light").unionByName(by_key)
+    seen = rows.join(F.broadcast(hot.select(key, "__light").limit(HOT_SHARE)), key, "left")
+    by_hot = seen.where("__light").drop("__light").join(F.broadcast(hot.where("__light").drop("__light").limit(HOT_SHARE)), key)
+    salted = seen.where("not __light").drop("__light").withColumn("__salt", F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)))
+    dealt = hot.where("not __light").drop("__light").withColumn("__salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+    by_salt = salted.join(dealt, [key, "__salt"]).drop("__salt")
+    return by_hot.unionByName(by_salt).unionByName(seen.where("__light is null").drop("__light").join(cold, key, "left"))

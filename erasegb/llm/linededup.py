@@ -1,34 +1,45 @@
 """Operator 9: line dedup by pairwise alignment.
 
-Lines of ``LEAST_WORDS`` words or more that stand once in a document are its anchors. Each anchor's hash leads to the
-earliest document that holds it, so a line shared by many documents makes one pair for each of them and never all
-pairs; a document meets every earliest holder of its anchors. Each pair is aligned by patience diff: lines unique in both,
-the longest increasing run of their places, then equal neighbours before and after and the gaps between in turn.
-The aligned lines of a document, over all its partners, form runs; a run of ``LEAST_BLOCK`` words or more is deleted from
-the document, the later of the pair. Rarity is thus by document (unique in it) and by length; short boilerplate lines may
-lead to a partner but are too small a block to delete.
-
-Lines travel as hashes; texts move once, to take up their deletions. A document that is the partner of very many is looked
-up by a bounded broadcast.
-
-Defined results: a null or empty text has no lines to delete and stays; the earlier of equal ids is the one of the lesser
-hash of text; rows that repeat whole (id and text) are the same document and are treated alike; trailing and leading white
-space does not tell lines apart; blank lines count as lines of no words and go with the run they are in; extra columns
-survive; an empty table gives an empty table.
+Lines are cut into units: a unit ends with its line, or after a word whose hash is the least of the ``REACH`` words on both
+sides, so that a passage inside a longer or slightly edited line has the units of its first holder. A unit alone is
+seldom rare, so each is hashed with the units that follow it, up to ``LEAST_BLOCK`` words; what only one document holds is
+left out, and every other hash leads its holders to the earliest of them. Every common block holds such a hash, so no block
+is without a partner, and a hash shared by very many makes one pair for each of them, never all pairs. Each pair is aligned by
+patience diff: units unique in both, the longest increasing run of their places, then equal neighbours before and after
+and the gaps between in turn (where none is unique, the first places of those that both hold). Units that are consecutive in
+both documents form a block; a block of ``LEAST_BLOCK`` words or more is deleted from the later document, and what is left of
+it is aligned again until no such block is found, so moved and repeated blocks go too. Blocks are judged within their
+pair; only then are the deletions of a document's pairs united.
+
+Units travel as hashes; texts move once, to take up their deletions. A partner of very many, and a hash that very many hold,
+are looked up by a broadcast of bounded size.
+
+Defined results: a null or empty text has no units and stays; the earlier of equal ids is the one of the lesser
+hash of text; rows that repeat whole (id and text) are the same document and are treated alike; white space does not tell
+units apart; a line goes whole if all its words go, of others the rest stays, one space in place of what went; blank lines go
+with the words on both sides of them; extra columns survive; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
 from bisect import bisect_left
 from collections.abc import Iterator
+from zlib import crc32
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import WORD, cut, lookup, table, whole_text
+from erasegb.llm.common import cut, lookup, table, whole_text
 
-LEAST_WORDS, LEAST_BLOCK = 5, 40
+#: Words on each side that a cut's hash must be the least of; least words of a block.
+REACH, LEAST_BLOCK = 3, 28
+#: Units above which a partner of many is not broadcast.
+HEAVY = 20_000
+#: An odd factor and its inverse modulo 2^64, for sums that do not depend on where a run stands.
+FACTOR = np.uint64(0x9E3779B97F4A7C15)
+INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 
 def increasing(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -48,29 +59,40 @@ def increasing(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return run[::-1]
 
 
-def patience(a: list, b: list) -> list[int]:
-    """Places of ``a`` that are aligned with equal places of ``b``."""
-    found: list[int] = []
+def _places(x: list, i: int, j: int, once: bool) -> dict:
+    """The place of each value of x[i:j]: of those that stand there once, or of all the first."""
+    out: dict = {}
+    for k in range(i, j):
+        if x[k] not in out:
+            out[x[k]] = k
+        elif once:
+            out[x[k]] = -1
+    return out
+
+
+def aligned(a: list, b: list) -> list[tuple[int, int]]:
+    """Places of equal values of ``a`` and ``b`` in one order, by patience diff; None in ``a`` is aligned with nothing."""
+    found: list[tuple[int, int]] = []
     gaps = [(0, len(a), 0, len(b))]
     while gaps:
         i, j, p, q = gaps.pop()
         while i < j and p < q and a[i] == b[p]:
-            found.append(i)
+            found.append((i, p))
             i, p = i + 1, p + 1
         while i < j and p < q and a[j - 1] == b[q - 1]:
             j, q = j - 1, q - 1
-            found.append(j)
+            found.append((j, q))
         if i == j or p == q:
             continue
-        once: dict = {}
-        for k in range(p, q):
-            once[b[k]] = -1 if b[k] in once else k
-        own: dict = {}
-        for k in range(i, j):
-            own[a[k]] = -1 if a[k] in own else k
-        anchors = increasing([(k, once[x]) for x, k in own.items() if k >= 0 and once.get(x, -1) >= 0])
+        anchors: list[tuple[int, int]] = []
+        for once in (True, False):
+            there = _places(b, p, q, once)
+            here = _places(a, i, j, once)
+            anchors = increasing([(k, there[x]) for x, k in here.items() if k >= 0 and there.get(x, -1) >= 0])
+            if anchors:
+                break
         for k, m in anchors:
-            found.append(k)
+            found.append((k, m))
             gaps.append((i, k, p, m))
             i, p = k + 1, m + 1
         if anchors:
@@ -78,61 +100,168 @@ def patience(a: list, b: list) -> list[int]:
     return sorted(found)
 
 
-def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """key (id and hash of the text), lines (hashes) and words (counts) of every row with text."""
-    trimmed = F.transform(F.split(whole_text(text_col), "\n"), lambda x: F.trim(x, F.lit(" \t\r\x0b\x0c")))
-    keyed = docs.select(F.struct(F.col(id_col).alias("id"), F.xxhash64(whole_text(text_col)).alias("row")).alias("key"), trimmed.alias("l"))
-    return keyed.select("key", F.transform("l", lambda x: F.xxhash64(x)).alias("lines"), F.transform("l", lambda x: F.regexp_count(x, F.lit(WORD))).alias("words"))
+def patience(a: list, b: list) -> list[int]:
+    """Places of ``a`` that are aligned with equal places of ``b``."""
+    return [i for i, _ in aligned(a, b)]
+
+
+def common_blocks(a: list, b: list, words: list[int], least: int = LEAST_BLOCK) -> list[int]:
+    """Places of ``a`` in blocks of at least so many words that stand in ``b`` too; ``words`` counts those of ``a``'s units."""
+    gone: list[int] = []
+    held = set(b)
+    rest = [x if x in held else None for x in a]
+    while True:
+        more: list[int] = []
+        run: list[int] = []
+        last = (-2, -2)
+        for i, p in [*aligned(rest, b), (-9, -9)]:
+            if (i, p) != (last[0] + 1, last[1] + 1):
+                if sum(words[k] for k in run) >= least:
+                    more += run
+                run = []
+            run.append(i)
+            last = (i, p)
+        if not more:
+            return sorted(gone)
+        gone += more
+        for k in more:
+            rest[k] = None
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    return (x ^ (x >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
+
+
+def _runs(values: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    """A hash of each run values[start:stop] that does not depend on its place."""
+    n = len(values)
+    power = np.concatenate([[np.uint64(1)], np.cumprod(np.full(n, FACTOR), dtype=np.uint64)])
+    back = np.concatenate([[np.uint64(1)], np.cumprod(np.full(n, INVERSE), dtype=np.uint64)])
+    sums = np.concatenate([[np.uint64(0)], np.cumsum(_mixed(values + np.uint64(1)) * power[:n], dtype=np.uint64)])
+    return _mixed((sums[stop] - sums[start]) * back[start] + (stop - start).astype(np.uint64))
+
+
+def cuts(lines: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of each word, ends of the units as counts of words) of the words of a text's lines."""
+    hashes = np.fromiter((crc32(w) for ws in lines for w in ws), np.uint64)
+    n = len(hashes)
+    least = np.ones(n, bool)
+    for k in range(1, min(REACH, n - 1) + 1):
+        before = hashes[k:] < hashes[:-k]
+        least[k:] &= before
+        least[:-k] &= hashes[:-k] <= hashes[k:]
+    ends = np.cumsum([len(ws) for ws in lines])
+    return hashes, np.unique(np.concatenate([np.flatnonzero(least) + 1, ends[ends > 0]])) if n else np.zeros(0, np.int64)
+
+
+def units(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes, numbers of words) of a text's units."""
+    hashes, ends = cuts([line.split() for line in text.encode().split(b"\n")])
+    starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)[: len(ends)]
+    return _runs(hashes, starts, ends).view(np.int64), ends - starts
+
+
+def leading(hashes: np.ndarray, words: np.ndarray) -> np.ndarray:
+    """The distinct hashes of the shortest runs of ``LEAST_BLOCK`` words or more."""
+    ends = np.cumsum(words)
+    stop = np.searchsorted(ends, ends - words + LEAST_BLOCK) + 1
+    start = np.flatnonzero(stop <= len(words))
+    return np.unique(_runs(hashes.view(np.uint64), start, stop[start])).view(np.int64)
+
+
+def without(text: str, gone: list[int]) -> str:
+    """The text without the units at these places."""
+    lines = text.split("\n")
+    split = [line.encode().split() for line in lines]
+    _, ends = cuts(split)
+    away = np.zeros(int(ends[-1]), bool)
+    for k in gone:
+        away[ends[k - 1] if k else 0 : ends[k]] = True
+    out, at = [], 0
+    for line, words in zip(lines, split, strict=True):
+        own = away[at : at + len(words)]
+        at += len(words)
+        if not len(words):
+            beside = [*away[max(at - 1, 0) : at], *away[at : at + 1]]
+            if not (beside and all(beside)):
+                out.append(line)
+        elif not own.any():
+            out.append(line)
+        elif not own.all():
+            out.append(b" ".join(w for w, x in zip(words, own, strict=True) if not x).decode())
+    return "\n".join(out)
+
+
+def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.withColumn("__key", F.struct(F.col(id_col).alias("id"), F.xxhash64(whole_text(text_col)).bitwiseAND(F.lit(0x7FFFFFFF)).cast("int").alias("row")))
+
+
+def units_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """key (id and hash of the text), units (hashes) and words (counts) of every row that could hold a block."""
+    kind = f"struct<id:{docs.schema[id_col].dataType.simpleString()},row:int>"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [units(t) for t in batch.column(1).to_pylist()]
+            fit = pa.array([int(w.sum()) >= LEAST_BLOCK for _, w in found], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([h for h, _ in found], pa.list_(pa.int64())), pa.array([w.astype(np.int32) for _, w in found], pa.list_(pa.int32()))], names=["key", "units", "words"]).filter(fit)
+
+    rows = keyed(docs.select(id_col, text_col), id_col, text_col).select(F.col("__key").alias("key"), whole_text(text_col).alias("text"))
+    return rows.mapInArrow(run, f"key {kind}, units array<bigint>, words array<int>")
+
+
+def leads_of(lined: DataFrame) -> DataFrame:
+    """block and key: one row for each distinct run of a document that a common block could begin with."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [leading(np.array(h, np.int64), np.array(w, np.int64)) for h, w in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            at = np.repeat(np.arange(len(found)), [len(f) for f in found])
+            for i in range(0, len(at), 100_000):
+                part = at[i : i + 100_000]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found)[i : i + 100_000]), batch.column(0).take(pa.array(part))], names=["block", "key"])
+
+    return lined.mapInArrow(run, f"block bigint, key {lined.schema['key'].dataType.simpleString()}")
 
 
 def deletions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """key and gone (places of the deleted lines, sorted) of every document that loses lines."""
-    lined = cut(lines_of(docs, id_col, text_col).where(F.exists("words", lambda w: w >= LEAST_WORDS)).dropDuplicates(["key"]))
-    anchors = lined.select("key", F.explode(F.filter(F.arrays_zip("lines", "words"), lambda x: x["words"] >= LEAST_WORDS)).alias("x"))
-    held = anchors.groupBy("key", F.col("x.lines").alias("line")).agg(F.count(F.lit(1)).alias("times")).where("times = 1").drop("times")
-    first = held.groupBy("line").agg(F.min("key").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    pairs = held.join(first, "line").where("key != first").select("key", "first").distinct()
-    pairs = cut(pairs.join(lined, "key"))
+    """key and gone (places of the deleted units, sorted) of every document that loses some."""
+    lined = cut(units_of(docs, id_col, text_col))
+    leads = leads_of(lined)
+    first = leads.groupBy("block").agg(F.min("key").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    total = lined.agg(F.sum(F.size("units"))).first()[0] or 0  # at least as many as there are runs
+    pairs = cut(lookup(leads, first, "block", "n", total).where("key != first").select("key", "first").distinct())
     wanted = pairs.groupBy("first").agg(F.count(F.lit(1)).alias("n"))
-    partner = lined.select(F.col("key").alias("first"), F.col("lines").alias("other")).join(wanted, "first")
-    met = lookup(pairs, partner, "first", "n", pairs.count()).select("key", "words", "lines", "other")
+    # Rows that repeat whole are one document.
+    partner = lined.join(wanted.withColumnRenamed("first", "key"), "key").dropDuplicates(["key"]).select(F.col("key").alias("first"), "n", F.col("units").alias("other"))
+    later = lined.join(pairs.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"])
+    met = lookup(pairs, partner, "first", "n", pairs.count(), F.size("other"), HEAVY).join(later, "key").select("key", "words", "units", "other")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            places = [patience(a, b or []) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(places, pa.list_(pa.int32()))], names=["key", "words", "places"])
-
-    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            gone = []
-            for words, places in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                out, run = [], []
-                for place in [*sorted(places), None]:
-                    if run and place != run[-1] + 1:
-                        if sum(words[i] for i in run) >= LEAST_BLOCK:
-                            out += run
-                        run = []
-                    if place is not None:
-                        run.append(place)
-                gone.append(out)
+            gone = [common_blocks(a, b, w) for w, a, b in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(gone, pa.list_(pa.int32()))], names=["key", "gone"])
 
-    key = f"key struct<id:{docs.schema[id_col].dataType.simpleString()},row:bigint>"
-    aligned = met.mapInArrow(align, f"{key}, words array<int>, places array<int>")
-    joined = aligned.groupBy("key").agg(F.first("words").alias("words"), F.array_distinct(F.flatten(F.collect_list("places"))).alias("places"))
-    return joined.mapInArrow(runs, f"{key}, gone array<int>").where(F.size("gone") > 0)
+    found = met.mapInArrow(align, f"key {lined.schema['key'].dataType.simpleString()}, gone array<int>").where(F.size("gone") > 0)
+    return found.groupBy("key").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"))
 
 
 def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with the text that is left, and __gone (null where nothing was deleted)."""
-    losing = deletions(docs, id_col, text_col)
-    keyed = docs.withColumn("__key", F.struct(F.col(id_col).alias("id"), F.xxhash64(whole_text(text_col)).alias("row")))
-    joined = keyed.join(losing.withColumnRenamed("key", "__key").withColumnRenamed("gone", "__gone"), "__key", "left").drop("__key")
-    left = F.array_join(F.filter(F.split(F.col(text_col), "\n"), lambda x, i: ~F.array_contains("__gone", i)), "\n")
-    return joined.withColumn(text_col, F.when(F.col("__gone").isNull(), F.col(text_col)).otherwise(left))
+    """``docs`` with the text that is left, and __gone (places of the deleted units, null where nothing was deleted)."""
+
+    @F.pandas_udf("string")
+    def left(text, gone):
+        return text.combine(gone, lambda t, g: None if t is None else without(t, g.tolist()))
+
+    losing = deletions(docs, id_col, text_col).select(F.col("key").alias("__key"), F.col("gone").alias("__gone"))
+    joined = keyed(docs, id_col, text_col).join(losing, "__key", "left").drop("__key")
+    # Texts that lose nothing do not go through Python.
+    touched = F.when(F.col("__gone").isNotNull(), F.col(text_col))
+    return joined.withColumn(text_col, F.when(F.col("__gone").isNull(), F.col(text_col)).otherwise(left(touched, F.col("__gone"))))
 
 
 def op9_patience_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """doc_id, how many lines were deleted, and the text that is left."""
+    """doc_id, how many units were deleted, and the text that is left."""
     found = without_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select("doc_id", F.coalesce(F.size("__gone"), F.lit(0)).cast("long").alias("n_deleted"), "text")
