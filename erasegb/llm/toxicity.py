@@ -39,8 +39,8 @@ from erasegb.llm.common import cut, table, whole_text
 EXAMPLES = (900, 300)
 K, WINDOW, STEM, BLOCK = 25, 8, 6, 64
 NEAR, THRESHOLD = 0.05, 0.3
-#: Passages asked at one go; memoised passages of a worker.
-AT_ONCE, ASKED = 128, 20_000
+#: Passages asked at one go; memoised passages of a worker; cells a passage above which the K-th cosine is sought first.
+AT_ONCE, ASKED, CANDIDATES = 128, 20_000, 150
 _words = regex.compile(r"\p{L}+").findall
 
 
@@ -86,15 +86,21 @@ class Model:
             if k >= 0:
                 cosines[j * size + k] = 0
         # In an unopened block nothing was added. Rounding makes equal vectors equal whatever the order of sums.
-        found = np.round(cosines * 1e6).astype(np.float32).reshape(n, size)
-        least = np.partition(found, -K, axis=1)[:, -K] if size > K else np.zeros(n)
-        hit = np.flatnonzero(found >= np.maximum(least, 1)[:, None])
+        found = (cosines * 1e6 + 0.5).astype(np.int32).reshape(n, size)
+        least = np.maximum((enough * 1e6 - 1).astype(np.int32), 1)
+        hit = np.flatnonzero(found >= least[:, None])
+        if len(hit) > CANDIDATES * n and size > K:
+            least = np.maximum(least, np.partition(found, -K, axis=1)[:, -K])
+            hit = np.flatnonzero(found >= least[:, None])
         of, place = np.divmod(hit, size)
-        order = np.lexsort((place, -found[of, place], of))
-        of, place = of[order], place[order]
+        value = found.ravel()[hit]
+        # One key: passage, then greatest cosine, then place, which a stable sort keeps.
+        order = np.argsort(of * (1 << 21) - value, kind="stable")
+        of, place, value = of[order], place[order], value[order]
         rank = np.arange(len(of)) - np.searchsorted(of, np.arange(n))[of]
-        of, place = of[rank < K], place[rank < K]
-        return of, place, found[of, place] / 1e6
+        kept = rank < K
+        return of[kept], place[kept], value[kept] / 1e6
+
 
     def votes(self, texts: list[str], own: list[int] | None = None) -> list[tuple[float, list] | None]:
         """(vote, evidence) of every text; None for one without a known term."""
