@@ -24,6 +24,7 @@ from __future__ import annotations
 
 from bisect import bisect_left
 from collections.abc import Iterator
+from itertools import chain
 from zlib import crc32
 
 import numpy as np
@@ -142,44 +143,55 @@ def _runs(values: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray
     return _mixed((sums[stop] - sums[start]) * back[start] + (stop - start).astype(np.uint64))
 
 
-def cuts(lines: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-    """(hash of each word, ends of the units as counts of words) of the words of a text's lines."""
-    hashes = np.fromiter((crc32(w) for ws in lines for w in ws), np.uint64)
-    n = len(hashes)
-    least = np.ones(n, bool)
-    for k in range(1, min(REACH, n - 1) + 1):
-        before = hashes[k:] < hashes[:-k]
-        least[k:] &= before
+def cuts(texts: list[list[list[bytes]]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash of each word, ends of the units as counts of words, ends of the texts) of texts given as words by line."""
+    apart = [1 << 32] * REACH  # words of no hash between texts: no cut looks into its neighbour
+    hashes = np.array([h for lines in texts for h in chain(apart, (crc32(w) for ws in lines for w in ws))] + apart, np.uint64)
+    least = hashes < np.uint64(1 << 32)
+    real = least.copy()
+    for k in range(1, REACH + 1):
+        least[k:] &= hashes[k:] < hashes[:-k]
         least[:-k] &= hashes[:-k] <= hashes[k:]
-    ends = np.cumsum([len(ws) for ws in lines])
-    return hashes, np.unique(np.concatenate([np.flatnonzero(least) + 1, ends[ends > 0]])) if n else np.zeros(0, np.int64)
+    lengths = [sum(map(len, lines)) for lines in texts]
+    line_ends = np.cumsum([len(ws) for lines in texts for ws in lines])
+    ends = np.unique(np.concatenate([np.flatnonzero(least[real]) + 1, line_ends[line_ends > 0]]).astype(np.int64))
+    return hashes[real], ends, np.cumsum(lengths)
 
 
-def units(text: str) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes, numbers of words) of a text's units."""
-    hashes, ends = cuts([line.split() for line in text.encode().split(b"\n")])
-    starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)[: len(ends)]
-    return _runs(hashes, starts, ends).view(np.int64), ends - starts
+def split(text: str) -> list[list[bytes]]:
+    return [line.split() for line in text.encode().split(b"\n")]
+
 
+def units(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(ends of the texts as counts of units, hashes, numbers of words) of the texts' units, and (ends, hashes) of leads.
 
-def leading(hashes: np.ndarray, words: np.ndarray) -> np.ndarray:
-    """The distinct hashes of the shortest runs of ``LEAST_BLOCK`` words or more."""
-    ends = np.cumsum(words)
-    stop = np.searchsorted(ends, ends - words + LEAST_BLOCK) + 1
-    start = np.flatnonzero(stop <= len(words))
-    return np.unique(_runs(hashes.view(np.uint64), start, stop[start])).view(np.int64)
+    The leads of a text are the distinct hashes of its shortest runs of units that have ``LEAST_BLOCK`` words or more.
+    """
+    hashes, ends, text_ends = cuts([split(t) for t in texts])
+    starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)[: len(ends)]
+    own = _runs(hashes, starts, ends)
+    last = np.searchsorted(ends, text_ends, "right")
+    of = np.searchsorted(text_ends, starts, "right")
+    stop = np.searchsorted(ends, starts + LEAST_BLOCK) + 1
+    first = np.flatnonzero(stop <= last[of])
+    lead, of = _runs(own, first, stop[first]), of[first]
+    order = np.lexsort((lead, of))
+    lead, of = lead[order], of[order]
+    new = np.ones(len(lead), bool)
+    new[1:] = (lead[1:] != lead[:-1]) | (of[1:] != of[:-1])
+    return last, own.view(np.int64), (ends - starts).astype(np.int32), np.searchsorted(of[new], np.arange(len(texts)), "right"), lead[new].view(np.int64)
 
 
 def without(text: str, gone: list[int]) -> str:
     """The text without the units at these places."""
     lines = text.split("\n")
-    split = [line.encode().split() for line in lines]
-    _, ends = cuts(split)
+    parts = split(text)
+    _, ends, _ = cuts([parts])
     away = np.zeros(int(ends[-1]), bool)
     for k in gone:
         away[ends[k - 1] if k else 0 : ends[k]] = True
     out, at = [], 0
-    for line, words in zip(lines, split, strict=True):
+    for line, words in zip(lines, parts, strict=True):
         own = away[at : at + len(words)]
         at += len(words)
         if not len(words):
@@ -198,39 +210,25 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def units_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """key (id and hash of the text), units (hashes) and words (counts) of every row that could hold a block."""
+    """key (id and hash of the text), units (hashes), words (counts) and leads (hashes) of every row that could hold a block."""
     kind = f"struct<id:{docs.schema[id_col].dataType.simpleString()},row:int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [units(t) for t in batch.column(1).to_pylist()]
-            fit = pa.array([int(w.sum()) >= LEAST_BLOCK for _, w in found], pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([h for h, _ in found], pa.list_(pa.int64())), pa.array([w.astype(np.int32) for _, w in found], pa.list_(pa.int32()))], names=["key", "units", "words"]).filter(fit)
+            last, hashes, words, lead_ends, leads = units(batch.column(1).to_pylist())
+            lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], e]), pa.int32()), pa.array(x)) for e, x in ((last, hashes), (last, words), (lead_ends, leads))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *lists], names=["key", "units", "words", "leads"]).filter(pa.array(np.diff(lead_ends, prepend=0) > 0))
 
     rows = keyed(docs.select(id_col, text_col), id_col, text_col).select(F.col("__key").alias("key"), whole_text(text_col).alias("text"))
-    return rows.mapInArrow(run, f"key {kind}, units array<bigint>, words array<int>")
-
-
-def leads_of(lined: DataFrame) -> DataFrame:
-    """block and key: one row for each distinct run of a document that a common block could begin with."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [leading(np.array(h, np.int64), np.array(w, np.int64)) for h, w in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
-            at = np.repeat(np.arange(len(found)), [len(f) for f in found])
-            for i in range(0, len(at), 100_000):
-                part = at[i : i + 100_000]
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found)[i : i + 100_000]), batch.column(0).take(pa.array(part))], names=["block", "key"])
-
-    return lined.mapInArrow(run, f"block bigint, key {lined.schema['key'].dataType.simpleString()}")
+    return rows.mapInArrow(run, f"key {kind}, units array<bigint>, words array<int>, leads array<bigint>")
 
 
 def deletions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """key and gone (places of the deleted units, sorted) of every document that loses some."""
     lined = cut(units_of(docs, id_col, text_col))
-    leads = leads_of(lined)
-    first = leads.groupBy("block").agg(F.min("key").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    total = lined.agg(F.sum(F.size("units"))).first()[0] or 0  # at least as many as there are runs
+    leads = lined.select(F.explode("leads").alias("block"), "key")
+    first = cut(leads.groupBy("block").agg(F.min("key").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1"))
+    total = lined.agg(F.sum(F.size("leads"))).first()[0] or 0
     pairs = cut(lookup(leads, first, "block", "n", total).where("key != first").select("key", "first").distinct())
     wanted = pairs.groupBy("first").agg(F.count(F.lit(1)).alias("n"))
     # Rows that repeat whole are one document.

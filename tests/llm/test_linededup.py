@@ -121,7 +121,7 @@ def test_passages_inside_lines_moved_and_repeated(spark):
     for k, n in ((1, 3), (2, 2)):
         own = [w for w in words_of(rows[k][1]) if w[0] == "n"]
         assert [w for w in found[k] if w[0] == "n"] == own and len(found[k]) - len(own) <= 30
-    assert linededup.without("a b\n\nc d", list(range(len(linededup.units("a b\n\nc d")[0])))) == ""
+    assert linededup.without("a b\n\nc d", list(range(int(linededup.units(["a b\n\nc d"])[0][0])))) == ""
 
 
 def test_common_blocks():
