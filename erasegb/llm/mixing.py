@@ -12,8 +12,8 @@ per such stratum (pre-aggregated), and the running count of the strata of a sour
 inside the stratum.
 
 Defined results: a null text has size 0; a row with a null id is drawn by its text; a null source is a source of its own and the last; documents of size 0 take
-nothing; repeated rows are rows of their own; an empty table gives an empty table; clashing extra columns survive, for
-internal names start with two underscores.
+nothing; repeated rows are rows of their own; an empty table gives an empty table; extra columns survive, in ``sampled`` under
+their own names whatever these are, in ``mix`` as ``<name>_given`` where they clash with a measure.
 """
 
 from __future__ import annotations
@@ -24,10 +24,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import n_words, table, whole_text
+from erasegb.llm.common import cut, n_words, table, whole_text
 
 WEIGHTS = (3, 1, 2)
 TOTAL_SHARE, MAX_EPOCHS, SEED = 1.5, 2, 20
+MEASURES = ("size", "source_size", "target", "taken")
+#: Least bits of the hash bucket; rows of the table above which it has more, so that a stratum does not grow with the data.
+BUCKET_BITS, BUCKET_ROWS = 6, 100_000
 
 
 def size_class(size: Column) -> Column:
@@ -63,34 +66,53 @@ def source_targets(sized: DataFrame, weights: Sequence[float], share: float, epo
     return line.select("__null", "__source", "source_size", goal.alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = WEIGHTS, share: float = TOTAL_SHARE, epochs: float = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
-    """All rows and columns of ``docs`` with size, source_size, target and taken (words taken, repeats counted)."""
-    size = n_words(whole_text(text_col))
-    sized = docs.drop("size", "source_size", "target", "taken").withColumns({"__size": size, "__null": F.col(source_col).isNull(), "__source": F.coalesce(F.col(source_col).cast("string"), F.lit("")), "__draw": drawn(row_key(id_col, text_col), seed)})
-    sized = sized.withColumns({"__class": size_class(F.col("__size")), "__bucket": F.shiftright("__draw", 54)})
-    targets = source_targets(sized, weights, share, epochs)
+def sized(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int) -> DataFrame:
+    """``docs`` with what the mix goes by: __size, __class, __null, __source, __draw."""
+    found = docs.withColumns({"__size": n_words(whole_text(text_col)), "__null": F.col(source_col).isNull(), "__source": F.coalesce(F.col(source_col).cast("string"), F.lit("")), "__draw": drawn(row_key(id_col, text_col), seed)})
+    return found.withColumn("__class", size_class(F.col("__size")))
+
+
+def placed(rows: DataFrame, id_col: str, weights: Sequence[float], share: float, epochs: float) -> DataFrame:
+    """sized() rows with __source_size, __target, __taken (words taken, repeats counted) and __times."""
+    narrow = cut(rows.select("__size", "__null", "__source", "__draw", "__class"))
+    # A stratum holds a bounded part of the rows, whatever their number.
+    bits = max(BUCKET_BITS, (narrow.count() // BUCKET_ROWS).bit_length())
+    bucket = F.shiftright("__draw", 60 - bits)
+    targets = source_targets(narrow, weights, share, epochs)
     stratum = ["__null", "__source", "__class", "__bucket"]
-    strata = sized.groupBy(*stratum).agg(F.count(F.lit(1)).alias("__n"))
+    strata = narrow.withColumn("__bucket", bucket).groupBy(*stratum).agg(F.count(F.lit(1)).alias("__n"))
     ahead = W.partitionBy("__null", "__source").orderBy(F.desc("__class"), "__bucket").rowsBetween(W.unboundedPreceding, -1)
-    strata = strata.withColumn("__ahead", F.coalesce(F.sum("__n").over(ahead), F.lit(0))).drop("__n").join(targets, ["__null", "__source"])
+    strata = strata.withColumn("__ahead", F.coalesce(F.sum("__n").over(ahead), F.lit(0))).drop("__n")
+    strata = strata.join(targets.withColumnsRenamed({"source_size": "__source_size", "target": "__target"}), ["__null", "__source"])
     within = F.row_number().over(W.partitionBy(*stratum).orderBy(F.desc("__size"), "__draw", id_col))
-    ranked = sized.withColumn("__rank", within).join(strata, stratum)
-    epoch = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
+    ranked = rows.withColumn("__bucket", bucket).withColumn("__rank", within).join(strata, stratum)
+    epoch = F.when(F.col("__source_size") > 0, F.col("__target") / F.col("__source_size")).otherwise(F.lit(0.0))
     ranked = ranked.withColumns({"__whole": F.floor(epoch), "__part": epoch - F.floor(epoch), "__k": (F.col("__rank") + F.col("__ahead")).cast("double")})
     step = lambda k: F.floor(k * F.col("__part") + 0.5)
     times = F.col("__whole") + step(F.col("__k")) - step(F.col("__k") - 1.0)
-    taken = (F.col("__size") * times).cast("long")
-    return ranked.withColumns({"size": F.col("__size"), "taken": taken, "__times": times.cast("int")}).drop(*stratum, "__size", "__draw", "__ahead", "__rank", "__whole", "__part", "__k")
+    return ranked.withColumns({"__taken": (F.col("__size") * times).cast("long"), "__times": times.cast("int")}).drop(*stratum, "__draw", "__ahead", "__rank", "__whole", "__part", "__k")
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = WEIGHTS, share: float = TOTAL_SHARE, epochs: float = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
+    """All rows and columns of ``docs`` with size, source_size, target, taken (words taken, repeats counted) and __times.
+
+    Columns of ``docs`` that have one of the four names are kept as ``<name>_given``.
+    """
+    found = placed(sized(docs, id_col, text_col, source_col, seed), id_col, weights, share, epochs)
+    found = found.withColumnsRenamed({c: f"{c}_given" for c in MEASURES if c in docs.columns})
+    return found.withColumnsRenamed({f"__{c}": c for c in MEASURES})
 
 
-def sampled(docs: DataFrame, **options) -> DataFrame:
-    """The mixed table: the columns of ``docs``, each row as often as it is taken; rows without words go."""
-    columns = docs.columns
-    return mix(docs, **options).where("taken > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*columns)
+def sampled(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = WEIGHTS, share: float = TOTAL_SHARE, epochs: float = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
+    """The mixed table: the columns of ``docs`` as they are, each row as often as it is taken; rows without words go."""
+    found = placed(sized(docs, id_col, text_col, source_col, seed), id_col, weights, share, epochs)
+    return found.where("__taken > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*docs.columns)
 
 
 def op10_capped_water_filling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+    rows = sized(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), "doc_id", "text", "source", SEED)
+    found = placed(cut(rows.drop("text", "source")), "doc_id", WEIGHTS, TOTAL_SHARE, MAX_EPOCHS)
+    return found.select("doc_id", *[F.col(f"__{c}").alias(c) for c in MEASURES])
 
 
 ORACLE = """
