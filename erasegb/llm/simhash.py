@@ -147,7 +147,9 @@ def stars(met: DataFrame, dealt: list[tuple[tuple[int, ...], tuple[int, ...]]])
 
 def ties(nodes: DataFrame) -> DataFrame:
     """Edges a > b of links that connect every two fingerprints within the radius, directly or by a third."""
-    met = cut(meeting_places(nodes, OUTER))
+    # Few rows, but each makes 131: dealt by number, which AQE does not coalesce.
+    parts = int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    met = cut(meeting_places(nodes.repartition(parts, "fp"), OUTER))
     large = met.where(F.col("n") > SMALL)
     parts = F.array_distinct(F.flatten(F.collect_list(F.element_at(F.array(*[F.array(*[F.lit(3 * b + k) for k in range(3)]) for b in range(3)]), F.col("part") + 1))))
     inner = cut(meeting_places(large.where("own").groupBy("fp").agg(parts.alias("parts")), INNER, F.col("parts")))
@@ -293,11 +295,15 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE) -> DataFrame:
-    """The rows of ``docs`` whose id names their component of similar texts; of rows with the same id, one."""
+    """The rows of ``docs`` whose id names their component of similar texts; of rows that repeat whole, one.
+
+    Different texts of one id are told apart by the hash of the text.
+    """
     found = similar_groups(docs, id_col, text_col, shingle, tenths, radius)
-    leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col)))).select(F.col(id_col).alias("__id")).distinct()
-    rows = docs.join(leaders, F.col(id_col).eqNullSafe(F.col("__id")), "left_semi")
-    return rows.dropDuplicates([id_col])
+    leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col)))).select(F.col(id_col).alias("__id"), F.col("row").alias("__lead")).distinct()
+    rows = docs.withColumn("__row", F.xxhash64(whole_text(text_col)))
+    rows = rows.join(leaders, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__row") == F.col("__lead")), "left_semi")
+    return rows.dropDuplicates([id_col, "__row"]).drop("__row")
 
 
 def op7_ball_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
