@@ -23,11 +23,13 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import WORD, ensure_checkpoint_dir, table, whole_text
+from erasegb.llm.common import WORD, cut, ensure_checkpoint_dir, table, whole_text
 
 #: What a token is in each version.
 TOKENIZERS = {"words-1": WORD, "words-2": r"[!-/:-@\[-`{-~]|[^!-/:-@\[-`{-~\x20\x09-\x0D]+"}
 GROUP = ["source", "lang", "tokenizer"]
+#: Names of bases begin so, and those of batches must not.
+BASE = "base-"
 DELTAS = "source string, lang string, tokenizer string, documents bigint, tokens bigint"
 
 
@@ -77,9 +79,32 @@ class Rollup:
         self._mark(batch)
         return True
 
+    def _live(self) -> list[str]:
+        """Names of the newest base and of the marked batches that it does not hold."""
+        marked = self._batches()
+        bases = [b for b in marked if b.startswith(BASE)]
+        if not bases:
+            return marked
+        newest = max(bases, key=lambda b: int(b[len(BASE) :]))
+        held = {r[0] for r in self.spark.read.schema("name string").parquet(f"{self.folder}/held/{newest}").collect()}  # short names
+        return [newest, *(b for b in marked if b not in held and not b.startswith(BASE))]
+
+    def compact(self) -> None:
+        """Folds the marked batches into one base, so that readers open one folder; a broken try is not seen and is overwritten."""
+        live = self._live()
+        if len(live) < 2:
+            return
+        marked = self._batches()
+        base = f"{BASE}{1 + max((int(b[len(BASE) :]) for b in marked if b.startswith(BASE)), default=0)}"
+        sums = self.history().groupBy(*GROUP).agg(F.sum("documents").alias("documents"), F.sum("tokens").alias("tokens"))
+        sums.write.mode("overwrite").parquet(f"{self.folder}/deltas/{base}")
+        names = self.spark.createDataFrame([(b,) for b in marked if not b.startswith(BASE)], "name string")
+        names.write.mode("overwrite").parquet(f"{self.folder}/held/{base}")
+        self._mark(base)
+
     def history(self) -> DataFrame:
-        """batch and its deltas, of the marked batches."""
-        frames = [self.spark.read.schema(DELTAS).parquet(f"{self.folder}/deltas/{b}").withColumn("batch", F.lit(b)) for b in self._batches()]
+        """batch and its deltas, of the marked batches; those before the newest base as one."""
+        frames = [self.spark.read.schema(DELTAS).parquet(f"{self.folder}/deltas/{b}").withColumn("batch", F.lit(b)) for b in self._live()]
         if not frames:
             return self.spark.createDataFrame([], DELTAS + ", batch string")
         while len(frames) > 1:
@@ -104,11 +129,13 @@ def op4_delta_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
     revised = docs.withColumn("text", _without_marks(F.col("text")))
     marked = docs.select("doc_id", F.sha2(whole_text(), 256).alias("mark"))
     kept = marked.groupBy("mark").agg(F.min("doc_id").alias("doc_id")).select("doc_id")
-    loaded, now = counts(docs), counts(revised)
+    # Counted once; what follows moves ids and counts, never texts.
+    loaded, now = cut(counts(docs)), cut(counts(revised))
     rollup = Rollup(spark, f"{ensure_checkpoint_dir(spark)}/rollup-{uuid.uuid4().hex}")
     rollup.commit("load", changes(None, loaded))
     rollup.commit("revise", changes(loaded, now))
     rollup.commit("copies", changes(now.join(kept.withColumnRenamed("doc_id", "id"), "id", "left_anti"), None))
+    rollup.compact()
     rollup.commit("load", changes(None, loaded))
     return rollup.totals()
 

@@ -37,3 +37,18 @@ def test_a_broken_try_is_not_seen_and_is_overwritten(spark, tmp_path):
     assert totals(rollup) == {}
     rollup.commit("one", lines)
     assert totals(rollup)["s", "en", "words-1"] == (1, 2)
+
+
+def test_compaction_keeps_totals_and_commits(spark, tmp_path):
+    rollup = rollups.Rollup(spark, str(tmp_path / "r"))
+    lines = lambda k: rollups.changes(None, rollups.counts(spark.createDataFrame([(k, "a b " * k, "en", "s", "x")], SCHEMA)))
+    for k in range(1, 4):
+        rollup.commit(f"b{k}", lines(k))
+    before = totals(rollup)
+    rollup.compact()
+    assert totals(rollup) == before and rollup.history().select("batch").distinct().count() == 1
+    assert not rollup.commit("b2", lines(2)) and totals(rollup) == before
+    rollup.commit("b4", lines(4))
+    rollup.compact()
+    rollup.compact()
+    assert totals(rollup)["s", "en", "words-1"] == (4, 20) and rollup.history().select("batch").distinct().count() == 1
