@@ -1,14 +1,14 @@
 """Operator 2: secret scans with corpus-wide ownership frequency.
 
 Patterns give candidate spans in every whole text. A value's SHA-256 is counted over the corpus by distinct repositories
-(documents) and owners (sources): a value that three or more owners hold is a widely copied example, a value of a single
-owner is owner-specific and live-looking, others are shared. Spans of the base kinds stay whatever the count; the
+(documents) and owners (sources): a value that three or more owners or ten or more repositories hold is a widely copied
+example, another value of a single owner is owner-specific and live-looking, others are shared. Spans of the base kinds stay whatever the count; the
 ``token`` kind (long mixed-case tokens with digits, which prose also holds) adds a span only where the value is live-looking.
 
 The position of each match comes from the lengths of the pieces between matches, summed by a window over the few
 matches of a document; texts never move, only values' hashes and positions do. Counting is partial before each shuffle,
 so a value held by a third of all rows costs one row for each task; the join with the counts has one row per value on one
-side, and AQE splits the other where it is skewed.
+side; values of very many rows are looked up by a bounded broadcast.
 
 Defined results: a null text is empty; a document without spans has zero counts, the hash of the empty string and empty
 spans; repeated rows give repeated results; a null source is one owner; an empty table gives an empty table.
@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import cut, table, whole_text
+from erasegb.llm.common import cut, lookup, table, whole_text
 
 #: In the order in which spans of equal start are listed.
 KINDS = {
@@ -29,7 +29,7 @@ KINDS = {
     "hex": r"()([0-9a-f]{32,})",
     "token": r"()([A-Za-z0-9_]{20,})",
 }
-WIDE_OWNERS, LEAST_ASSIGNED = 3, 8
+WIDE_OWNERS, WIDE_REPOSITORIES, LEAST_ASSIGNED = 3, 10, 8
 
 
 def matches(docs: DataFrame, id_col: str, text_col: str, owner_col: str) -> DataFrame:
@@ -56,13 +56,13 @@ def ownership(found: DataFrame) -> DataFrame:
     """hash, repositories, owners, occurrences and class of every value, aggregated over the corpus in three partial steps."""
     owned = found.groupBy("hash", "owner", "id").agg(F.count(F.lit(1)).alias("n")).groupBy("hash", "owner").agg(F.count(F.lit(1)).alias("r"), F.sum("n").alias("n"))
     counts = owned.groupBy("hash").agg(F.sum("r").alias("repositories"), F.count(F.lit(1)).alias("owners"), F.sum("n").alias("occurrences"))
-    return counts.withColumn("class", F.when(F.col("owners") == 1, "live").when(F.col("owners") >= WIDE_OWNERS, "example").otherwise("shared"))
+    return counts.withColumn("class", F.when((F.col("owners") >= WIDE_OWNERS) | (F.col("repositories") >= WIDE_REPOSITORIES), "example").when(F.col("owners") == 1, "live").otherwise("shared"))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", owner_col: str = "source") -> DataFrame:
     """One row per row of ``docs``: its id, counts by kind, span strings and the numbers of live-looking and copied values."""
     found = cut(matches(docs, id_col, text_col, owner_col))
-    judged = found.join(ownership(found), "hash").where("kind < 3 or class = 'live'")
+    judged = lookup(found, ownership(found), "hash", "occurrences", found.count()).where("kind < 3 or class = 'live'")
     names = F.element_at(F.array(*[F.lit(k) for k in KINDS]), F.col("kind") + 1)
     span = F.struct("start", "kind", F.concat_ws(":", names, "start", "end").alias("text"))
     listed = judged.groupBy("id", "row").agg(
@@ -94,11 +94,12 @@ p AS (SELECT *, sum(gap + long) OVER (PARTITION BY r, kind ORDER BY pos ROWS BET
 f AS (SELECT r, kind, (e - long)::BIGINT AS s, e::BIGINT AS e, sha256(value) AS h, ['assign', 'access', 'hex', 'token'][kind + 1] || ':' || (e - long)::BIGINT || ':' || e::BIGINT AS span
       FROM p WHERE CASE kind WHEN 0 THEN length(value) >= 8
         WHEN 3 THEN regexp_matches(value, '[a-z]') AND regexp_matches(value, '[A-Z]') AND regexp_matches(value, '[0-9]') ELSE true END),
-o AS (SELECT h, count(DISTINCT coalesce(source, chr(0))) AS owners FROM f JOIN d USING (r) GROUP BY h),
-j AS (SELECT * FROM f JOIN o USING (h) WHERE kind < 3 OR owners = 1),
+o AS (SELECT h, count(DISTINCT coalesce(source, chr(0))) AS owners, count(DISTINCT (coalesce(source, chr(0)), doc_id)) AS repositories FROM f JOIN d USING (r) GROUP BY h),
+c AS (SELECT *, owners >= {WIDE_OWNERS} OR repositories >= {WIDE_REPOSITORIES} AS copied FROM o),
+j AS (SELECT * FROM f JOIN c USING (h) WHERE kind < 3 OR owners = 1 AND NOT copied),
 a AS (SELECT r, count(*) FILTER (kind = 0) AS n0, count(*) FILTER (kind = 1) AS n1, count(*) FILTER (kind = 2) AS n2,
       coalesce(string_agg(span, ',' ORDER BY s, kind) FILTER (kind < 3), '') AS base, string_agg(span, ',' ORDER BY s, kind) AS spans,
-      count(*) FILTER (owners = 1) AS live, count(*) FILTER (owners >= {WIDE_OWNERS}) AS copied FROM j GROUP BY r)
+      count(*) FILTER (owners = 1 AND NOT copied) AS live, count(*) FILTER (copied) AS copied FROM j GROUP BY r)
 SELECT doc_id, coalesce(n0, 0)::BIGINT AS n_assign, coalesce(n1, 0)::BIGINT AS n_access, coalesce(n2, 0)::BIGINT AS n_hex, sha256(coalesce(base, '')) AS base_sha256,
        coalesce(spans, '') AS spans, coalesce(live, 0)::BIGINT AS n_live, coalesce(copied, 0)::BIGINT AS n_copied FROM d LEFT JOIN a USING (r)
 """
