@@ -19,8 +19,12 @@ def uniform(key: Column, salt: Column | str, fast: bool = False) -> Column:
 
 
 def cell_code(value: Column, low: float, high: float, bits: int) -> Column:
-    """The dyadic cell of a value: a range that is frozen when the model is learned; values outside take the end cells."""
+    """The dyadic cell of a value: a range that is frozen when the model is learned; values outside take the end cells.
+
+    A null, or a value that is no number, takes the lowest cell.
+    """
     cells = 1 << bits
+    value = F.when(value.isNull() | F.isnan(value.cast("double")), F.lit(float(low))).otherwise(value)
     place = F.floor((value - F.lit(float(low))) / F.lit(float(high - low)) * F.lit(float(cells)))
     return F.greatest(F.lit(0), F.least(F.lit(cells - 1), place)).cast("int")
 

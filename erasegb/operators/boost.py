@@ -176,10 +176,10 @@ def grow(rows: DataFrame, params: Params, tree: int, t: int) -> tuple[list[Node]
     return list(nodes.values()), rows
 
 
-def scored(df: DataFrame, model: Model, trees: list[int] | None = None, start: Column | None = None) -> DataFrame:
+def compiled(df: DataFrame, model: Model, trees: list[int] | None = None, start: Column | None = None) -> DataFrame:
     """``df`` (run, codes, ...) with ``score``: a compiled walk of every tree, no join.
 
-    Where all trees take part and the model is small this is one projection; each replica has a branch of its own.
+    One projection, in which each replica has a branch of its own: for small models.
     """
     rate = model.params.rate
     by_tree: dict[tuple[int, int], dict[int, Node]] = {}
@@ -205,6 +205,42 @@ def scored(df: DataFrame, model: Model, trees: list[int] | None = None, start: C
     return out
 
 
+def walked(df: DataFrame, model: Model, trees: list[int] | None = None, start: Column | None = None) -> DataFrame:
+    """``df`` with ``score`` by one broadcast join for each tree: the plan grows with trees and depth, not with nodes.
+
+    A tree of every replica is one row of arrays, indexed by node: at most replicas rows of 2^(depth + 1) entries.
+    """
+    spark, rate = df.sparkSession, model.params.rate
+    out = df.withColumn("score", start if start is not None else F.lit(0.0))
+    for tree in sorted({t for _, t, _ in model.nodes if trees is None or t in trees}):
+        lines = []
+        for run in sorted({r for r, t, _ in model.nodes if t == tree}):
+            nodes = {k: v for (r, t, k), v in model.nodes.items() if (r, t) == (run, tree)}
+            size = max(nodes) + 1
+            inner = lambda k: k in nodes and not nodes[k].is_leaf and (2 * k in nodes or 2 * k + 1 in nodes)  # noqa: B023, E731
+            ends = [rate * model.weight(nodes[k]) if k in nodes and not inner(k) else 0.0 for k in range(size)]
+            lines.append((run, [nodes[k].f if inner(k) else -1 for k in range(size)], [nodes[k].s if inner(k) else 0 for k in range(size)], ends))
+        names = spark.createDataFrame(lines, "run int, __f array<int>, __s array<int>, __w array<double>")
+        out = out.join(F.broadcast(names), "run", "left").withColumn("__at", F.lit(1))
+        deepest = max(v.depth for (_, t, _), v in model.nodes.items() if t == tree)
+        for _ in range(deepest):
+            f = F.coalesce(F.get("__f", F.col("__at")), F.lit(-1))
+            below = F.col("__at") * 2 + F.when(F.get("codes", f) >= F.get("__s", F.col("__at")), 1).otherwise(0)
+            out = out.withColumn("__at", F.when(f >= 0, below).otherwise(F.col("__at")))
+        out = out.withColumn("score", F.col("score") + F.coalesce(F.get("__w", F.col("__at")), F.lit(0.0))).drop("__f", "__s", "__w", "__at")
+    return out
+
+
+#: Nodes of the trees that take part, of all replicas, above which scoring joins instead of compiling.
+COMPILED_NODES = 256
+
+
+def scored(df: DataFrame, model: Model, trees: list[int] | None = None, start: Column | None = None) -> DataFrame:
+    """``df`` (run, codes, ...) with ``score``, the sum of the leaves that a row reaches."""
+    size = sum(trees is None or t in trees for _, t, _ in model.nodes)
+    return (compiled if size <= COMPILED_NODES else walked)(df, model, trees, start)
+
+
 def learn(df: DataFrame, params: Params, runs: int = 1) -> Model:
     """A model of ``df`` (id, y, codes); replicas differ in their draws alone."""
     spark = df.sparkSession

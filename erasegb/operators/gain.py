@@ -44,17 +44,22 @@ def best_per_feature(scores: DataFrame, keys: Sequence[str]) -> DataFrame:
     return scores.withColumn("rank", rank).where("rank = 1").drop("rank")
 
 
-def choose_feature(best: DataFrame, keys: Sequence[str], delta: float, relative: bool, salt: Column) -> DataFrame:
-    """One line per node: drawn uniformly among the features above the first gap of more than delta in descending scores.
-
-    Without such a gap every feature may be drawn; a negative delta stops at the best feature.
-    """
+def ranked_features(best: DataFrame, keys: Sequence[str], delta: float, relative: bool) -> DataFrame:
+    """``best`` with rank, gap to the next feature, and eligible: how many stand above the first gap of more than delta."""
     line = W.partitionBy(*keys)
     order = line.orderBy(F.desc("score"), "f")
     gap = F.col("score") - F.lead("score").over(order)
     bar = F.lit(delta) * F.abs(F.max("score").over(line)) if relative else F.lit(delta)
     ranked = best.withColumns({"rank": F.row_number().over(order), "gap": gap, "bar": bar, "features": F.count(F.lit(1)).over(line)})
-    ranked = ranked.withColumn("eligible", F.coalesce(F.min(F.when(F.col("gap") > F.col("bar"), F.col("rank"))).over(line), F.col("features")))
+    return ranked.withColumn("eligible", F.coalesce(F.min(F.when(F.col("gap") > F.col("bar"), F.col("rank"))).over(line), F.col("features")))
+
+
+def choose_feature(best: DataFrame, keys: Sequence[str], delta: float, relative: bool, salt: Column) -> DataFrame:
+    """One line per node: drawn uniformly among the features above the first gap of more than delta in descending scores.
+
+    Without such a gap every feature may be drawn; a negative delta stops at the best feature.
+    """
+    ranked = ranked_features(best, keys, delta, relative)
     drawn = F.floor(uniform(F.concat_ws("/", *keys), salt) * F.col("eligible")) + 1
     return ranked.where(F.col("rank") == drawn).drop("rank", "gap", "bar", "features")
 

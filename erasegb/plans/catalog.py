@@ -518,7 +518,14 @@ def deleted_sum_moments(spark, sf_dir):
     return _bins(priced(spark, sf_dir)).select("lo", F.round(mean, 6).alias("mean"), F.round(second, 6).alias("second_moment"))
 
 
-@query(f"WITH {_PER} SELECT s, round({_PHI}, 6) AS phi, round((0.9801e0 * gl * gl + 0.01e0 * ql) / (0.99e0 * hl) + (0.9801e0 * gr * gr + 0.01e0 * qr) / (0.99e0 * hr) - (0.9801e0 * gt * gt + 0.01e0 * qt) / (0.99e0 * ht), 6) AS expected FROM c")
+def _expected(ratio: float) -> str:
+    """The mean gain after a share of the rows went, by the sums of both sides and of the node."""
+    keep = 1 - ratio
+    side = lambda x: f"((({keep * keep!r}::DOUBLE - {ratio!r}::DOUBLE / nt) * g{x} * g{x} + {ratio!r}::DOUBLE * q{x}) / ({keep!r}::DOUBLE * h{x}))"
+    return f"({side('l')} + {side('r')} - {side('t')})"
+
+
+@query(f"WITH {_PER} SELECT s, round({_PHI}, 6) AS phi, round({_expected(0.01)}, 6) AS expected FROM c")
 def expected_gain(spark, sf_dir):
     found = theory.expected_gain(theory.sides(_bins(priced(spark, sf_dir)), ["node"]), ["node"], 0.01)
     return found.select("s", F.round("phi", 6).alias("phi"), F.round("expected", 6).alias("expected"))
@@ -540,12 +547,26 @@ def gain_slope(spark, sf_dir):
     return theory.zeta(theory.sides(_bins(priced(spark, sf_dir)), ["node"]), ["node"]).select("s", F.round("alpha", 9).alias("alpha"))
 
 
-@query(None)
+_MC = f"""WITH {_PER}, mc AS (SELECT rep, lo, sum(g) AS g, sum(h) AS h FROM d, (SELECT unnest(range(50)) AS rep) WHERE {u('mc', "id || '/' || rep")} >= 0.1 GROUP BY rep, lo),
+mb AS (SELECT rep, lo AS s, sum(g) OVER p AS gl, sum(h) OVER p AS hl, sum(g) OVER t AS gt, sum(h) OVER t AS ht FROM mc
+  WINDOW p AS (PARTITION BY rep ORDER BY lo ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), t AS (PARTITION BY rep)),
+mg AS (SELECT s, gl * gl / hl + (gt - gl) * (gt - gl) / (ht - hl) - gt * gt / ht AS gain FROM mb WHERE gl IS NOT NULL),
+mm AS (SELECT s, avg(gain) AS mean, stddev_samp(gain) AS sd FROM mg GROUP BY s)
+SELECT s, round({_PHI}, 6) AS phi, round({_expected(0.1)}, 6) AS expected, round(mean, 6) AS mean, round(sd, 6) AS sd FROM c JOIN mm USING (s)"""
+
+
+@query(_MC)
 def mc_expected_gain(spark, sf_dir):
     """Mean gain over 50 random deletions of a tenth of the rows, beside the expected one."""
     rows = priced(spark, sf_dir)
-    mean = theory.monte_carlo(rows, ["node"], 0.1, 50)
-    return mean.join(theory.expected_gain(theory.sides(_bins(rows), ["node"]), ["node"], 0.1), ["node", "s"]).select("s", "phi", "expected", "mean", "sd")
+    mean = theory.monte_carlo(rows, ["node"], 0.1, 50, fast=False)
+    both = mean.join(theory.expected_gain(theory.sides(_bins(rows), ["node"]), ["node"], 0.1), ["node", "s"])
+    return both.select("s", *[F.round(c, 6).alias(c) for c in ("phi", "expected", "mean", "sd")])
+
+
+@query(f"{_CURVE} SELECT s, round(phi1, 6) AS phi1 FROM c")
+def gain_after_removal(spark, sf_dir):
+    return _curve(spark, sf_dir).select("s", F.round("phi1", 6).alias("phi1"))
 
 
 # --- measures ------------------------------------------------------------------------------------------------------------

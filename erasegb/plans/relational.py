@@ -41,6 +41,28 @@ SQL |= {
     "topk_gain": ("SELECT l_orderkey, l_linenumber, l_extendedprice FROM lineitem ORDER BY l_extendedprice DESC, l_orderkey, l_linenumber, l_partkey LIMIT 10", None),
     "set_union_ids": ("SELECT o_custkey AS k FROM orders UNION SELECT user_id FROM events", None),
     "set_intersect_ids": ("SELECT o_custkey AS k FROM orders INTERSECT SELECT user_id FROM events", None),
+    "set_except_all": ("SELECT k, count(*) AS n FROM (SELECT o_custkey AS k FROM orders EXCEPT ALL SELECT user_id FROM events) GROUP BY k", None),
+    "set_intersect_all": ("SELECT k, count(*) AS n FROM (SELECT o_custkey AS k FROM orders INTERSECT ALL SELECT user_id FROM events) GROUP BY k", None),
+    "sample_hash": (
+        "SELECT o_orderkey FROM orders WHERE cast(conv(substr(md5(cast(o_orderkey AS string)), 1, 8), 16, 10) AS bigint) < 429496729",
+        "SELECT o_orderkey FROM orders WHERE ('0x' || substr(md5(o_orderkey::VARCHAR), 1, 8))::BIGINT < 429496729",
+    ),
+    "sample_exact_n": (
+        "SELECT o_orderkey FROM orders ORDER BY md5(cast(o_orderkey AS string)), o_orderkey LIMIT 100",
+        "SELECT o_orderkey FROM orders ORDER BY md5(o_orderkey::VARCHAR), o_orderkey LIMIT 100",
+    ),
+    "stratified_sample": (
+        "SELECT o_orderstatus, count(*) AS n FROM orders WHERE cast(conv(substr(md5(cast(o_orderkey AS string)), 1, 8), 16, 10) AS bigint) < CASE o_orderstatus WHEN 'F' THEN 429496729 ELSE 2147483648 END GROUP BY o_orderstatus",
+        "SELECT o_orderstatus, count(*) AS n FROM orders WHERE ('0x' || substr(md5(o_orderkey::VARCHAR), 1, 8))::BIGINT < CASE o_orderstatus WHEN 'F' THEN 429496729 ELSE 2147483648 END GROUP BY o_orderstatus",
+    ),
+    "math_codes": (
+        "SELECT l_orderkey, l_linenumber, cast(floor(l_quantity / 4) AS bigint) AS low, cast(ceil(l_quantity / 4) AS bigint) AS high, round(exp(l_tax), 9) AS e, round(ln(1 + l_discount), 9) AS l, round(sqrt(l_extendedprice), 6) AS r, greatest(l_tax, l_discount) AS g, shiftright(cast(l_orderkey AS bigint), 3) AS up, pmod(l_orderkey, 7) AS m FROM lineitem",
+        "SELECT l_orderkey, l_linenumber, floor(l_quantity / 4)::BIGINT AS low, ceil(l_quantity / 4)::BIGINT AS high, round(exp(l_tax), 9) AS e, round(ln(1 + l_discount), 9) AS l, round(sqrt(l_extendedprice), 6) AS r, greatest(l_tax, l_discount) AS g, (l_orderkey::BIGINT >> 3) AS up, l_orderkey % 7 AS m FROM lineitem",
+    ),
+    "cross_candidates": (
+        "SELECT a.q AS low, b.q AS high, b.n - a.n AS between FROM (SELECT l_quantity AS q, sum(count(*)) OVER (ORDER BY l_quantity) AS n FROM lineitem GROUP BY l_quantity) a CROSS JOIN (SELECT l_quantity AS q, sum(count(*)) OVER (ORDER BY l_quantity) AS n FROM lineitem GROUP BY l_quantity) b WHERE a.q < b.q",
+        "SELECT a.q AS low, b.q AS high, (b.n - a.n)::BIGINT AS between FROM (SELECT l_quantity AS q, sum(count(*)) OVER (ORDER BY l_quantity) AS n FROM lineitem GROUP BY l_quantity) a CROSS JOIN (SELECT l_quantity AS q, sum(count(*)) OVER (ORDER BY l_quantity) AS n FROM lineitem GROUP BY l_quantity) b WHERE a.q < b.q",
+    ),
     "set_except_ids": ("SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey FROM orders", None),
     "date_features": ("SELECT o_orderkey, year(o_orderdate) AS y, quarter(o_orderdate) AS q, month(o_orderdate) AS m, day(o_orderdate) AS d, dayofyear(o_orderdate) AS doy FROM orders", None),
     "json_props": ("SELECT event_type, sum(CAST(get_json_object(props, '$.k') AS BIGINT)) AS k FROM events GROUP BY event_type", "SELECT event_type, sum(CAST(json_extract_string(props, '$.k') AS BIGINT))::BIGINT AS k FROM events GROUP BY event_type"),

@@ -60,12 +60,14 @@ def ratio_mean(ex: Column, ey: Column, vary: Column, covxy: Column) -> tuple[Col
 def expected_gain(both: DataFrame, keys: Sequence[str], ratio: float, lam: float = 0.0) -> DataFrame:
     """keys, s, phi (gain without the half), expected: the mean gain after a share ``ratio`` of the node's rows is deleted.
 
-    Each side keeps (1 - ratio) of its sums in the mean; the squared sum gains the variance of what is deleted.
+    Each side keeps (1 - ratio) of its sums in the mean; the squared sum gains the variance of what is deleted: the second
+    moment of ``deleted_moments``, whose last term takes ratio / n of the squared sum off, n being the rows of the node.
     """
     keep = 1.0 - ratio
+    rows = F.col("nl") + F.col("nr")
 
     def side(a: str) -> Column:
-        return (keep * keep * F.col(f"g{a}") * F.col(f"g{a}") + ratio * F.col(f"q{a}")) / (keep * F.col(f"h{a}") + lam)
+        return ((keep * keep - ratio / rows) * F.col(f"g{a}") * F.col(f"g{a}") + ratio * F.col(f"q{a}")) / (keep * F.col(f"h{a}") + lam)
 
     whole = both.withColumns({f"{c}t": F.col(f"{c}l") + F.col(f"{c}r") for c in "nghq"})
     phi = split_gain(F.col("gl"), F.col("hl"), F.col("gt"), F.col("ht"), lam, 0.0, False)
@@ -80,14 +82,14 @@ def zeta(both: DataFrame, keys: Sequence[str]) -> DataFrame:
     return both.select(*keys, "s", phi.alias("phi"), noise.alias("noise"), (noise / F.when(phi != 0, phi)).alias("zeta"), (-(phi - noise) / (c("nl") + c("nr"))).alias("alpha"))
 
 
-def monte_carlo(rows: DataFrame, keys: Sequence[str], ratio: float, reps: int, lam: float = 0.0) -> DataFrame:
+def monte_carlo(rows: DataFrame, keys: Sequence[str], ratio: float, reps: int, lam: float = 0.0, fast: bool = True) -> DataFrame:
     """keys, s, mean and deviation of the gain over ``reps`` random deletions of rows (keys, id, lo, g, h).
 
     Replicas multiply the rows by a parameter and are aggregated in part at once, so what moves is bins, not rows.
     """
     spark = rows.sparkSession
     many = rows.crossJoin(F.broadcast(spark.range(reps).select(F.col("id").cast("int").alias("rep"))))
-    left = many.where(uniform(F.concat_ws("/", "id", "rep"), "mc", fast=True) >= ratio)
+    left = many.where(uniform(F.concat_ws("/", "id", "rep"), "mc", fast=fast) >= ratio)
     bins = left.groupBy(*keys, "rep", "lo").agg(F.count(F.lit(1)).alias("n"), F.sum("g").alias("g"), F.sum("h").alias("h"), F.sum(F.col("g") * F.col("g")).alias("g2"))
     gains = sides(bins, [*keys, "rep"]).select(*keys, "rep", "s", split_gain(F.col("gl"), F.col("hl"), F.col("gl") + F.col("gr"), F.col("hl") + F.col("hr"), lam, 0.0, False).alias("gain"))
     return gains.groupBy(*keys, "s").agg(F.avg("gain").alias("mean"), F.stddev_samp("gain").alias("sd"), F.count(F.lit(1)).alias("reps"))

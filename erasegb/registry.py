@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from erasegb.plans import catalog, experiments, relational
+from erasegb.plans import catalog, experiments, relational, steps
 
-QUERIES: dict = catalog.QUERIES | relational.QUERIES | experiments.QUERIES
-ORACLES: dict = catalog.ORACLES | relational.ORACLES
+QUERIES: dict = catalog.QUERIES | steps.QUERIES | relational.QUERIES | experiments.QUERIES
+ORACLES: dict = catalog.ORACLES | steps.ORACLES | relational.ORACLES
 FLAGSHIP = "tree_depth2"
