@@ -8,6 +8,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import replace
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +18,8 @@ from erasegb.plans import metrics, theory
 from erasegb.plans.lineage import cut
 from erasegb.sources.workloads import WORKLOADS, is_train
 
+#: A second retraining with other draws.
+FLOOR = "M_r2"
 RESULT = "experiment string, workload string, setting string, kind string, measure string, value double"
 
 
@@ -33,11 +36,14 @@ def predictions(test: DataFrame, model: boost.Model, kind: str, runs: int) -> Da
 
 
 def measured(preds: DataFrame, loss: str, beta: int) -> list[tuple[str, str, float]]:
-    """(kind, measure, value): errors of each kind, and distances of M and M_d from M_r."""
+    """(kind, measure, value): errors of each kind with their deviation, and distances of the others from M_r, mean and deviation."""
     errors = (metrics.error_rate if loss == "logistic" else metrics.rmse)(preds, ["kind", "run"])
-    out = [(r.kind, "error", r.mean) for r in metrics.summary(errors, "value", ["kind"]).collect()]
-    for kind in ("M", "M_d"):
-        out.append((kind, "h2", metrics.hellinger(preds, "M_r", kind, beta).agg(F.avg("h2")).first()[0]))
+    out = []
+    for r in metrics.summary(errors, "value", ["kind"]).collect():
+        out += [(r.kind, "error", r.mean), (r.kind, "error_sd", r.sd if r.sd is not None else 0.0)]
+    for kind in ("M", "M_d", FLOOR):
+        mean, sd = metrics.hellinger(preds, "M_r", kind, beta).agg(F.avg("h2"), F.coalesce(F.stddev_samp("h2"), F.lit(0.0))).first()
+        out += [(kind, "h2", mean), (kind, "h2_sd", sd)]
     return out
 
 
@@ -50,6 +56,8 @@ def forget(spark: SparkSession, sf_dir: str, workload: str, params: Params, rati
     seconds = {"M": metrics.timed(lambda: held.update(M=boost.learn(train, params, runs)))}
     seconds["M_d"] = metrics.timed(lambda: held.update(M_d=unlearn.unlearn(held["M"], ids)))
     seconds["M_r"] = metrics.timed(lambda: held.update(M_r=baselines.retrained(train, ids, params, runs)))
+    # The noise floor: what two retrainings differ by when only their draws do.
+    seconds[FLOOR] = metrics.timed(lambda: held.update({FLOOR: baselines.retrained(train, ids, replace(params, seed=params.seed + 1), runs)}))
     preds = None
     for kind, model in held.items():
         part = predictions(test, model, kind, runs)
@@ -155,7 +163,46 @@ def exp_expected_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows_of(spark, "exp_expected_gain", [("sales8_reg", f"f={r.f}", "root", "relative_difference", r.d) for r in best])
 
 
+def exp_time(spark: SparkSession, sf_dir: str, workloads: Sequence[str] = ("sales8_cls", "sales8_reg"), ratios: Sequence[float] = (0.001, 0.01), trees: int = 2, depth: int = 3) -> DataFrame:
+    """Seconds of robust training, of removal, and of retraining by the plain booster, and the speed-up."""
+    found = []
+    for workload in workloads:
+        train, _, loss = split(spark, sf_dir, workload)
+        params, plain = Params(loss=loss, trees=trees, depth=depth), Params.plain(loss=loss, trees=trees, depth=depth)
+        held: dict[str, boost.Model] = {}
+        learned = metrics.timed(lambda: held.update(M=boost.learn(train, params)))  # noqa: B023
+        for ratio in ratios:
+            ids = cut(requests.random_ids(train, ratio))
+            left = cut(requests.remained(train, ids))
+            removed = metrics.timed(lambda: unlearn.unlearn(held["M"], ids))  # noqa: B023
+            again = metrics.timed(lambda: boost.learn(left, plain))  # noqa: B023
+            lines = [("robust", "train_seconds", learned), ("robust", "remove_seconds", removed), ("plain", "retrain_seconds", again), ("plain", "speed_up", again / removed)]
+            found += [(workload, f"ratio={ratio}", *line) for line in lines]
+    speed = [r[4] for r in found if r[2:4] == ("plain", "speed_up")]
+    return rows_of(spark, "exp_time", [*found, ("all", "", "plain", "speed_up_geomean", float(np.exp(np.mean(np.log(speed)))))])
+
+
+def exp_delta_gain(spark: SparkSession, sf_dir: str, ratios: Sequence[float] = (0.02, 0.04, 0.06, 0.08, 0.1), draws: int = 20) -> DataFrame:
+    """How much of the best candidate's gain random deletions take, for one feature: measured, expected, and by the constant slope."""
+    train, _, _ = split(spark, sf_dir, "sales8_reg", 5)
+    rows = cut(train.select(F.lit(1).alias("node"), "id", (-F.col("y")).alias("g"), F.lit(1.0).alias("h"), F.get("codes", F.lit(1)).alias("lo")))
+    bins = rows.groupBy("node", "lo").agg(F.count(F.lit(1)).alias("n"), F.sum("g").alias("g"), F.sum("h").alias("h"), F.sum(F.col("g") * F.col("g")).alias("g2"))
+    both = cut(theory.sides(bins, ["node"]))
+    slope = theory.zeta(both, ["node"]).select("s", "phi", (F.col("alpha") * sum_of(bins, "n")).alias("slope"))
+    found = []
+    for ratio in ratios:
+        expected = theory.expected_gain(both, ["node"], ratio).select("s", "expected")
+        r = theory.monte_carlo(rows, ["node"], ratio, draws).join(expected, "s").join(slope, "s").orderBy(F.desc("phi"), "s").first()
+        found += [("sales8_reg", f"ratio={ratio}", k, "lost_share", float(v / r.phi)) for k, v in (("measured", r.phi - r["mean"]), ("expected", r.phi - r.expected), ("slope", -r.slope * ratio))]
+    return rows_of(spark, "exp_delta_gain", found)
+
+
+def sum_of(df: DataFrame, column: str) -> float:
+    return df.agg(F.sum(column)).first()[0]
+
+
 QUERIES = {
+    "exp_time": exp_time, "exp_delta_gain": exp_delta_gain,
     "exp_zeta": exp_zeta, "exp_bin_sizes": exp_bin_sizes, "exp_accuracy": exp_accuracy, "exp_baseline_trees": exp_baseline_trees, "exp_memory": exp_memory, "exp_expected_gain": exp_expected_gain,
     "exp_single_cls": sweep("exp_single_cls", "sales8_cls", {"single": ONE}, (0.001, 0.01)),
     "exp_single_reg": sweep("exp_single_reg", "sales8_reg", {"single": ONE}, (0.01,)),
