@@ -40,6 +40,8 @@ from erasegb.llm.common import cut, lookup, table, whole_text
 SHINGLE, SEED, RADIUS, SMALL = 3, 42, 3, 24
 #: Groups by similarity: words a shingle, least Jaccard similarity in tenths, radius of its ball, most members that meet in pairs, hubs of a place with more.
 LONG_SHINGLE, LEAST_TENTHS, WIDE, MEETING, HUBS = 5, 8, 24, 64, 4
+#: Sets below this many shingles skip the ball; how often common hashes are ordered last; bits that mark such hashes (1 MB).
+SMALL_SET, ROUNDS, LATE_BITS = 50, 2, 1 << 23
 #: The bits of the three blocks.
 BLOCKS = (tuple(range(0, 22)), tuple(range(22, 43)), tuple(range(43, 64)))
 #: (bits left out, bits flipped) of each block, and of each third of a block among the bits of that block.
@@ -186,9 +188,8 @@ def components(edges: DataFrame) -> DataFrame:
     return edges
 
 
-def grouped(marked: DataFrame, nodes: DataFrame, edges: DataFrame, id_col: str, node: str) -> DataFrame:
-    """The rows of ``marked`` with component_id, by the components of ``edges`` among ``nodes`` (first: least id, n: rows)."""
-    tied = components(edges)
+def grouped(marked: DataFrame, nodes: DataFrame, tied: DataFrame, id_col: str, node: str) -> DataFrame:
+    """The rows of ``marked`` with component_id, by the components ``tied`` among ``nodes`` (first: least id, n: rows)."""
     named = nodes.join(tied, nodes[node] == tied["a"], "left").select(node, "first", "n", F.coalesce("b", node).alias("root"))
     roots = named.groupBy("root").agg(F.min("first").alias("component_id"))
     found = named.join(roots, "root").select(node, "n", "component_id")
@@ -199,7 +200,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """One row per row of ``docs``: id, fp and component_id, the least id of its component."""
     marked = cut(fingerprints(docs, id_col, text_col, shingle))
     nodes = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n")))
-    return grouped(marked, nodes, ties(nodes.select("fp")), id_col, "fp").select(id_col, "fp", "component_id")
+    return grouped(marked, nodes, components(ties(nodes.select("fp"))), id_col, "fp").select(id_col, "fp", "component_id")
 
 
 def _leading(size: int, tenths: int) -> int:
@@ -207,17 +208,21 @@ def _leading(size: int, tenths: int) -> int:
     return size + (-tenths * size // 10) + 1 if size else 0
 
 
-def shingled(docs: DataFrame, id_col: str, text_col: str, shingle: int, tenths: int) -> DataFrame:
-    """id, row (hash of the text), node (hash of the set of shingles), fp, size and lead (least hashes) of every row."""
+def shingled(docs: DataFrame, id_col: str, text_col: str, shingle: int, tenths: int, late: np.ndarray | None = None) -> DataFrame:
+    """id, row (hash of the text), node (hash of the set of shingles), fp, size and lead (least hashes) of every row.
+
+    Hashes that ``late`` marks come after all others in the order by which hashes lead; fp is that of the set, without repeats.
+    """
+    shared = None if late is None else docs.sparkSession.sparkContext.broadcast(late)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[list] = [[], [], [], []]
             for text in batch.column(2).to_pylist():
-                hashes = shingle_hashes(text, shingle)
-                every = np.unique(hashes)
-                lead = every[: _leading(len(every), tenths)].view("<i8").tolist()
-                for held, x in zip(out, (int(np.int64(np.uint64(xxhash.xxh64_intdigest(every.tobytes())).view("<i8"))), majority(hashes), len(every), lead), strict=True):
+                every = np.unique(shingle_hashes(text, shingle))
+                order = every if shared is None else every[np.argsort(marked_late(shared.value, every), kind="stable")]
+                lead = order[: _leading(len(every), tenths)].view("<i8").tolist()
+                for held, x in zip(out, (int(np.int64(np.uint64(xxhash.xxh64_intdigest(every.tobytes())).view("<i8"))), majority(every), len(every), lead), strict=True):
                     held.append(x)
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(x, k) for x, k in zip(out, kinds, strict=True)]], names=[id_col, "row", "node", "fp", "size", "lead"])
@@ -227,27 +232,97 @@ def shingled(docs: DataFrame, id_col: str, text_col: str, shingle: int, tenths:
     return docs.select(id_col, F.xxhash64(text).alias("row"), text.alias("text")).mapInArrow(run, f"`{id_col}` {kind}, row long, node long, fp long, size long, lead array<long>")
 
 
-def wide_pairs(nodes: DataFrame, tenths: int, radius: int) -> DataFrame:
-    """a > b: nodes that share a leading hash, whose sizes allow the similarity and whose fingerprints lie within the radius.
+def marked_late(late: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """Whether both of a hash's two bits are set; a hash marked by chance is ordered late for every set, so nothing is lost."""
+    at = [hashes & np.uint64(LATE_BITS - 1), (hashes >> np.uint64(23)) & np.uint64(LATE_BITS - 1)]
+    one, two = ((late[(i >> np.uint64(6)).astype(np.int64)] >> (i & np.uint64(63))) & np.uint64(1) for i in at)
+    return (one & two).astype(bool)
 
-    A place of up to ``MEETING`` nodes meets in pairs; in a larger one every node meets ``HUBS`` of it, so rows stay linear.
-    """
 
-    def near(x: Column, y: Column) -> Column:
-        sized = 10 * F.least(x["size"], y["size"]) >= tenths * F.greatest(x["size"], y["size"])
-        return sized & (F.bit_count(x["fp"].bitwiseXOR(y["fp"])) <= radius)
+def late_bits(places: DataFrame, late: np.ndarray | None) -> np.ndarray:
+    """``late`` with the two bits of each of ``places``; what is collected has at most LATE_BITS / 64 rows."""
+    found = np.zeros(LATE_BITS // 64, np.uint64) if late is None else late.copy()
+    bits = places.select(F.explode(F.array(F.col("place").bitwiseAND(LATE_BITS - 1), F.shiftrightunsigned("place", 23).bitwiseAND(LATE_BITS - 1))).alias("bit"))
+    for r in bits.groupBy(F.shiftright("bit", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, cast(bit & 63 as int))")).alias("bits")).collect():
+        found[r["at"]] |= np.uint64(r["bits"] & 0xFFFFFFFFFFFFFFFF)
+    return found
+
+
+def similar_nodes(marked: DataFrame, id_col: str) -> DataFrame:
+    """One row per set of shingles: node, first (least id), n (rows), row, fp, size and lead."""
+    return marked.groupBy("node").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n"), F.min("row").alias("row"), F.min("fp").alias("fp"), F.first("size").alias("size"), F.first("lead").alias("lead"))
+
 
+def lead_places(nodes: DataFrame) -> DataFrame:
+    """place, x (node, fp, size) and n (members) of each node at each of its leading hashes; those of one alone go."""
     each = nodes.select(F.explode("lead").alias("place"), F.struct("node", "fp", "size").alias("x"))
     counts = each.groupBy("place").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    met = cut(lookup(each, counts, "place", "n", each.count()).where("n > 1"))
+    return lookup(each, counts, "place", "n", each.count()).where("n > 1")
+
+
+def _near(tenths: int, radius: int):
+    """Whether two nodes' sizes allow the similarity and their fingerprints lie within the radius (small sets': always)."""
+
+    def near(x: Column, y: Column) -> Column:
+        least = F.least(x["size"], y["size"])
+        sized = 10 * least >= tenths * F.greatest(x["size"], y["size"])
+        return sized & ((least < SMALL_SET) | (F.bit_count(x["fp"].bitwiseXOR(y["fp"])) <= radius))
+
+    return near
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.toDF("a", "b").where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+
+
+def wide_pairs(met: DataFrame, tenths: int, radius: int) -> DataFrame:
+    """a > b: near nodes that share a leading hash.
+
+    A place of up to ``MEETING`` nodes meets in pairs; in a larger one every node meets ``HUBS`` of it, so rows stay linear.
+    What the hubs leave apart goes to ``open_places``.
+    """
+    near = _near(tenths, radius)
     small = met.where(F.col("n") <= MEETING).groupBy("place").agg(F.sort_array(F.collect_list("x")).alias("all"))
     seconds = small.select("all", F.posexplode("all").alias("i", "y"))
     pairs = seconds.select(F.col("y.node").alias("b"), F.explode(F.filter(F.slice("all", F.col("i") + 2, F.size("all")), lambda x: near(x, F.col("y")))).alias("x")).select("x.node", "b")
     large = met.where(F.col("n") > MEETING).drop("n")
     hubs = large.groupBy("place").agg(F.count(F.lit(1)).alias("n"), F.array_distinct(F.array(*[F.min_by("x", F.xxhash64("x.node", F.lit(k))) for k in range(HUBS)])).alias("hubs"))
     starred = lookup(large, hubs, "place", "n", large.count()).select("x", F.explode("hubs").alias("y")).where(near(F.col("x"), F.col("y")))
-    both = pairs.toDF("a", "b").unionByName(starred.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")))
-    return both.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    return _ordered(pairs.toDF("a", "b").unionByName(starred.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))))
+
+
+def open_places(met: DataFrame, tied: DataFrame) -> DataFrame:
+    """place, x, n and root of the members of larger places that hold more than one component: there links may be left."""
+    large = met.where(F.col("n") > MEETING).withColumn("node", F.col("x.node"))
+    rooted = large.join(tied.select(F.col("a").alias("node"), F.col("b").alias("root")), "node", "left")
+    rooted = rooted.select("place", "x", "n", F.coalesce("root", "node").alias("root"))
+    several = rooted.groupBy("place").agg(F.count(F.lit(1)).alias("all"), F.min("root").alias("least"), F.max("root").alias("most"))
+    found = lookup(rooted, several, "place", "all", rooted.count())
+    return found.where("least != most").select("place", "x", "n", "root")
+
+
+def block_pairs(still: DataFrame, tenths: int, radius: int) -> DataFrame:
+    """a > b: near nodes of different components of the open places, compared in blocks of some ``MEETING`` members.
+
+    Each member goes to every pair of blocks that its own takes part in; only near pairs of different roots are emitted.
+    """
+    near = _near(tenths, radius)
+    blocks = F.ceil(F.col("n") / MEETING).cast("int")
+    own = F.pmod(F.xxhash64("x.node"), blocks).cast("int")
+    others = F.explode(F.sequence(F.lit(0), blocks - 1))
+    dealt = still.select("place", F.struct("root", "x").alias("m"), own.alias("own"), others.alias("other"))
+    dealt = dealt.withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other"), "left": F.col("own") <= F.col("other"), "right": F.col("own") >= F.col("other")})
+    met = dealt.groupBy("place", "i", "j").agg(F.collect_list(F.when(F.col("left"), F.col("m"))).alias("ls"), F.collect_list(F.when(F.col("right"), F.col("m"))).alias("rs"))
+    each = met.select(F.explode("ls").alias("l"), "rs")
+    found = each.select("l", F.explode(F.filter("rs", lambda r: (r["root"] != F.col("l.root")) & near(r["x"], F.col("l.x")))).alias("r"))
+    return _ordered(found.select("l.x.node", "r.x.node"))
+
+
+def apart(pairs: DataFrame, tied: DataFrame) -> DataFrame:
+    """Those of ``pairs`` whose ends are not in one component yet."""
+    for side in ("a", "b"):
+        pairs = pairs.join(tied.select(F.col("a").alias(side), F.col("b").alias(f"{side}_root")), side, "left")
+    return pairs.where(F.coalesce("a_root", "a") != F.coalesce("b_root", "b")).select("a", "b")
 
 
 def ball_pairs(nodes: DataFrame) -> DataFrame:
@@ -280,18 +355,37 @@ def similar_pairs(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col:
     return pairs.where(10 * shared >= tenths * (F.size("a_held") + F.size("b_held") - shared)).select("a", "b")
 
 
-def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE) -> DataFrame:
+def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE, rounds: int = ROUNDS) -> DataFrame:
     """One row per row of ``docs``: id, row (hash of the text) and component_id, the least id of its component.
 
     Links are pairs whose sets of shingles have a Jaccard similarity of ``tenths`` / 10 or more. Two such sets share one of
-    their least hashes, and their fingerprints differ in some ten bits of 64, so the ball is wide and is searched among those
-    that share such a hash; the ties of the narrow ball are tried too, for they connect crowds.
+    their leading hashes, whatever the order of hashes, and their fingerprints differ in some ten bits of 64, so the ball is
+    wide and is searched among those that share such a hash; the ties of the narrow ball are tried too, for they connect crowds.
+
+    A larger place is done when all its members are in one component. The hashes of the others are common among texts that
+    are not alike: they are ordered last, so that rarer ones lead, and the search is done again, ``rounds`` times at most.
+    What is then still open are texts of little else than common passages; they are compared in blocks.
     """
     marked = cut(shingled(docs, id_col, text_col, shingle, tenths))
-    nodes = cut(marked.groupBy("node").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n"), F.min("row").alias("row"), F.min("fp").alias("fp"), F.first("size").alias("size"), F.first("lead").alias("lead")))
-    pairs = wide_pairs(nodes, tenths, radius).unionByName(ball_pairs(nodes.select("node", "fp")))
-    edges = similar_pairs(docs, nodes, pairs, text_col, shingle, tenths)
-    return grouped(marked.select(id_col, "row", "node"), nodes.select("node", "first", "n"), edges, id_col, "node").select(id_col, "row", "component_id")
+    nodes = cut(similar_nodes(marked, id_col))
+    met = cut(lead_places(nodes))
+    pairs = wide_pairs(met, tenths, radius).unionByName(ball_pairs(nodes.select("node", "fp")))
+    edges = cut(similar_pairs(docs, nodes, pairs, text_col, shingle, tenths))
+    tied, late = components(edges), None
+    for k in range(rounds + 1):
+        still = cut(open_places(met, tied))
+        if still.isEmpty():
+            break
+        if k < rounds:
+            late = late_bits(still.select("place").distinct(), late)
+            led = similar_nodes(shingled(docs, id_col, text_col, shingle, tenths, late), id_col)
+            met = cut(lead_places(cut(led.select("node", "fp", "size", "lead"))))
+            pairs = wide_pairs(met, tenths, radius)
+        else:
+            pairs = block_pairs(still, tenths, radius)
+        edges = cut(edges.unionByName(similar_pairs(docs, nodes, apart(pairs, tied), text_col, shingle, tenths)))
+        tied = components(edges)
+    return grouped(marked.select(id_col, "row", "node"), nodes.select("node", "first", "n"), tied, id_col, "node").select(id_col, "row", "component_id")
 
 
 def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = LONG_SHINGLE, tenths: int = LEAST_TENTHS, radius: int = WIDE) -> DataFrame:

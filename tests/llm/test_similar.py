@@ -55,3 +55,29 @@ def test_crowded_places_stay_linear(spark):
     rows = [(k, " ".join([*base[: k % 290], f"z{k}", *base[k % 290 + 1 :]])) for k in range(400)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     assert {r.component_id for r in simhash.similar_groups(docs).collect()} == {0}
+
+
+def test_crowded_places_lose_no_link(spark):
+    """Pairs of alike texts among many that share a passage: no crowd of a common hash hides them, in any way of search."""
+    draw = random.Random(5)
+    passage = [f"common{i}" for i in range(60)]
+    rows = []
+    for k in range(110):
+        own = [f"w{draw.randrange(10**6)}" for _ in range(20 if k % 2 else 8)]
+        rows.append((len(rows), " ".join(passage + own)))
+        if k % 5 == 0:
+            rows.append((len(rows), " ".join(passage + own[:-1])))
+    # Texts of little else than the passage repeated: their sets differ in few words, and one chain of them is alike.
+    rows += [(len(rows) + i, " ".join(["lead", *passage, *passage[: 3 + 6 * i]])) for i in range(8)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = plainly(rows)
+    for rounds in (0, 2):
+        assert {r.doc_id: r.component_id for r in simhash.similar_groups(docs, rounds=rounds).collect()} == want
+    assert 1 < len(set(want.values()))
+
+
+def test_repeats_in_a_text_do_not_part_equal_sets(spark):
+    base = [f"w{i}" for i in range(80)]
+    rows = [(0, " ".join(base)), (1, " ".join(base + base[:6] * 40)), (2, " ".join(base[:70]))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.component_id for r in simhash.similar_groups(docs).collect()} == plainly(rows)
