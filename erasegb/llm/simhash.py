@@ -41,7 +41,7 @@ SHINGLE, SEED, RADIUS, SMALL = 3, 42, 3, 24
 #: Groups by similarity: words a shingle, least Jaccard similarity in tenths, radius of its ball, most members that meet in pairs, hubs of a place with more.
 LONG_SHINGLE, LEAST_TENTHS, WIDE, MEETING, HUBS = 5, 8, 24, 64, 4
 #: Sets below this many shingles skip the ball; how often common hashes are ordered last; bits that mark such hashes (1 MB).
-SMALL_SET, ROUNDS, LATE_BITS = 50, 2, 1 << 23
+SMALL_SET, ROUNDS, LATE_BITS = 50, 1, 1 << 23
 #: The bits of the three blocks.
 BLOCKS = (tuple(range(0, 22)), tuple(range(22, 43)), tuple(range(43, 64)))
 #: (bits left out, bits flipped) of each block, and of each third of a block among the bits of that block.
@@ -239,15 +239,44 @@ def marked_late(late: np.ndarray, hashes: np.ndarray) -> np.ndarray:
     return (one & two).astype(bool)
 
 
-def late_bits(places: DataFrame, late: np.ndarray | None) -> np.ndarray:
-    """``late`` with the two bits of each of ``places``; what is collected has at most LATE_BITS / 64 rows."""
+def bits_of(hashes: DataFrame, name: str, late: np.ndarray | None = None) -> np.ndarray:
+    """``late`` with the two bits of each hash of a column; what is collected has at most LATE_BITS / 64 rows."""
     found = np.zeros(LATE_BITS // 64, np.uint64) if late is None else late.copy()
-    bits = places.select(F.explode(F.array(F.col("place").bitwiseAND(LATE_BITS - 1), F.shiftrightunsigned("place", 23).bitwiseAND(LATE_BITS - 1))).alias("bit"))
+    bits = hashes.select(F.explode(F.array(F.col(name).bitwiseAND(LATE_BITS - 1), F.shiftrightunsigned(name, 23).bitwiseAND(LATE_BITS - 1))).alias("bit"))
     for r in bits.groupBy(F.shiftright("bit", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, cast(bit & 63 as int))")).alias("bits")).collect():
         found[r["at"]] |= np.uint64(r["bits"] & 0xFFFFFFFFFFFFFFFF)
     return found
 
 
+def sets_of(docs: DataFrame, wanted: DataFrame, text_col: str, shingle: int) -> DataFrame:
+    """The columns of ``wanted`` (node, row, ...) with held, the node's set of shingles.
+
+    Bits of the wanted rows go to the texts, so that texts themselves are not shuffled; a task emits equal texts once.
+    """
+    wanted = cut(wanted)
+    shared = docs.sparkSession.sparkContext.broadcast(bits_of(wanted, "row"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for batch in batches:
+            rows = np.asarray(batch.column(0))
+            hit = [i for i in np.flatnonzero(marked_late(shared.value, rows.view("<u8"))).tolist() if not (rows[i] in seen or seen.add(rows[i]))]
+            sets = [np.unique(shingle_hashes(batch.column(1)[i].as_py(), shingle)).view("<i8") for i in hit]
+            yield pa.RecordBatch.from_arrays([pa.array(rows[hit], pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["row", "held"])
+
+    text = whole_text(text_col)
+    found = docs.select(F.xxhash64(text).alias("row"), text.alias("text")).mapInArrow(run, "row long, held array<long>")
+    return cut(found.join(wanted, "row").dropDuplicates(["node"]).drop("row"))
+
+
+def common_hashes(docs: DataFrame, nodes: DataFrame, still: DataFrame, text_col: str, shingle: int) -> DataFrame:
+    """place: the open places, and the other hashes that two of their hubs share, which most of their members will hold too."""
+    hubs = still.groupBy("place").agg(F.array(*[F.min_by("x.node", F.xxhash64("x.node", F.lit(k))) for k in range(HUBS)]).alias("hubs"))
+    wanted = hubs.select(F.explode("hubs").alias("node")).distinct().join(nodes.select("node", "row"), "node")
+    each = sets_of(docs, wanted, text_col, shingle).select(F.explode("held").alias("place"))
+    return each.groupBy("place").count().where("count > 1").select("place").unionByName(hubs.select("place"))
+
+
 def similar_nodes(marked: DataFrame, id_col: str) -> DataFrame:
     """One row per set of shingles: node, first (least id), n (rows), row, fp, size and lead."""
     return marked.groupBy("node").agg(F.min(id_col).alias("first"), F.count(F.lit(1)).alias("n"), F.min("row").alias("row"), F.min("fp").alias("fp"), F.first("size").alias("size"), F.first("lead").alias("lead"))
@@ -338,16 +367,7 @@ def similar_pairs(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col:
     """Those of ``pairs`` whose sets of shingles are as similar as asked, by the sets themselves."""
     pairs = cut(pairs.distinct())
     uses = pairs.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n"))
-    wanted = uses.join(nodes.select("node", "row"), "node")
-    text = whole_text(text_col)
-    texts = docs.select(F.xxhash64(text).alias("row"), text.alias("text")).join(wanted, "row").dropDuplicates(["node"]).select("node", "n", "text")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sets = [np.unique(shingle_hashes(t, shingle)).view("<i8").tolist() for t in batch.column(2).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sets, pa.list_(pa.int64()))], names=["node", "n", "held"])
-
-    sets = cut(texts.mapInArrow(run, "node long, n long, held array<long>"))
+    sets = sets_of(docs, uses.join(nodes.select("node", "row"), "node"), text_col, shingle)
     total = pairs.count()
     for side in ("a", "b"):
         pairs = lookup(pairs, sets.select(F.col("node").alias(side), F.col("n").alias("times"), F.col("held").alias(f"{side}_held")), side, "times", total).drop("times")
@@ -377,7 +397,7 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         if still.isEmpty():
             break
         if k < rounds:
-            late = late_bits(still.select("place").distinct(), late)
+            late = bits_of(common_hashes(docs, nodes, still, text_col, shingle), "place", late)
             led = similar_nodes(shingled(docs, id_col, text_col, shingle, tenths, late), id_col)
             met = cut(lead_places(cut(led.select("node", "fp", "size", "lead"))))
             pairs = wide_pairs(met, tenths, radius)

@@ -71,7 +71,7 @@ def test_crowded_places_lose_no_link(spark):
     rows += [(len(rows) + i, " ".join(["lead", *passage, *passage[: 3 + 6 * i]])) for i in range(8)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     want = plainly(rows)
-    for rounds in (0, 2):
+    for rounds in (0, 1):
         assert {r.doc_id: r.component_id for r in simhash.similar_groups(docs, rounds=rounds).collect()} == want
     assert 1 < len(set(want.values()))
 
