@@ -414,10 +414,16 @@ def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Different texts of one id are told apart by the hash of the text.
     """
     found = similar_groups(docs, id_col, text_col, shingle, tenths, radius)
-    leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col)))).select(F.col(id_col).alias("__id"), F.col("row").alias("__lead")).distinct()
+    leaders = found.where(F.col(id_col).eqNullSafe(F.coalesce("component_id", F.col(id_col))))
+    leaders = cut(leaders.groupBy(F.col(id_col).alias("__id"), F.col("row").alias("__lead")).agg(F.count(F.lit(1)).alias("__times")))
     rows = docs.withColumn("__row", F.xxhash64(whole_text(text_col)))
-    rows = rows.join(leaders, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__row") == F.col("__lead")), "left_semi")
-    return rows.dropDuplicates([id_col, "__row"]).drop("__row")
+
+    def held(some: DataFrame) -> DataFrame:
+        return rows.join(some, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__row") == F.col("__lead")), "left_semi")
+
+    # Only rows that repeat are shuffled again to leave one of each; both parts read the same exchange of the texts.
+    several = held(leaders.where("__times > 1")).dropDuplicates([id_col, "__row"])
+    return held(leaders.where("__times = 1")).unionByName(several).drop("__row")
 
 
 def op7_ball_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
