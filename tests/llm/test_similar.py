@@ -81,3 +81,11 @@ def test_repeats_in_a_text_do_not_part_equal_sets(spark):
     rows = [(0, " ".join(base)), (1, " ".join(base + base[:6] * 40)), (2, " ".join(base[:70]))]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     assert {r.doc_id: r.component_id for r in simhash.similar_groups(docs).collect()} == plainly(rows)
+
+
+def test_of_repeated_rows_one_stays(spark):
+    text = " ".join(f"w{i}" for i in range(40))
+    rows = [(1, text), (1, text), (1, "another text of the same id"), (2, text), (None, "no id"), (None, "no id"), (3, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = sorted(((r.doc_id, r.text) for r in simhash.representatives(docs).collect()), key=str)
+    assert found == sorted([(1, text), (1, "another text of the same id"), (None, "no id"), (3, None)], key=str)
