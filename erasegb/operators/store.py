@@ -1,4 +1,4 @@
-"""Models on disk: nodes with their slots, the ledger, and a manifest row that is written last, by version.
+"""Models on disk: nodes with their slots, the nodes as learned, the rows with packed codes, and a manifest row that is written last, by version.
 
 A version without its manifest does not exist, so a job that breaks off leaves nothing to read. Erasure is complete only when
 versions that still hold the erased rows are removed: ``vacuum`` keeps the latest alone.
@@ -10,7 +10,6 @@ import json
 from dataclasses import asdict
 
 from pyspark.sql import SparkSession
-from pyspark.sql import functions as F
 
 from erasegb.operators.boost import Model, Node, Params
 
@@ -23,16 +22,17 @@ def _fs(spark: SparkSession, folder: str):
 
 
 def save(model: Model, folder: str) -> str:
-    """Writes the model's version; returns its folder. The ledger is laid out by tree, so that scans prune."""
-    spark = model.ledger.sparkSession
+    """Writes the model's version; returns its folder. The ledger follows from the rows and the two lists of nodes."""
+    spark = model.base.sparkSession
     at = f"{folder}/v{model.version:06d}"
-    rows = [tuple(asdict(v).values()) for v in model.nodes.values()]
     order = list(Node.__dataclass_fields__)
     names = [c.split()[0] for c in NODES.split(", ")]
-    spark.createDataFrame([tuple(r[order.index(c)] for c in names) for r in rows], NODES).coalesce(1).write.mode("overwrite").parquet(f"{at}/nodes")
-    model.ledger.write.mode("overwrite").partitionBy("tree").parquet(f"{at}/ledger")
-    manifest = (json.dumps(asdict(model.params)), model.rows, model.max_bin, model.removed, model.version)
-    spark.createDataFrame([manifest], "params string, rows bigint, max_bin bigint, removed bigint, version int").coalesce(1).write.mode("overwrite").parquet(f"{at}/manifest")
+    for place, nodes in (("nodes", model.nodes), ("origin", model.origin or model.nodes)):
+        rows = [tuple(asdict(v).values()) for v in nodes.values()]
+        spark.createDataFrame([tuple(r[order.index(c)] for c in names) for r in rows], NODES).coalesce(1).write.mode("overwrite").parquet(f"{at}/{place}")
+    model.base.write.mode("overwrite").parquet(f"{at}/rows")
+    manifest = (json.dumps(asdict(model.params)), model.runs, model.rows, model.max_bin, model.removed, model.version)
+    spark.createDataFrame([manifest], "params string, runs int, rows bigint, max_bin bigint, removed bigint, version int").coalesce(1).write.mode("overwrite").parquet(f"{at}/manifest")
     return at
 
 
@@ -47,9 +47,9 @@ def load(spark: SparkSession, folder: str) -> Model:
     """The latest version."""
     at = versions(spark, folder)[-1]
     m = spark.read.parquet(f"{at}/manifest").first()
-    nodes = [Node(**r.asDict()) for r in spark.read.parquet(f"{at}/nodes").collect()]
-    ledger = spark.read.parquet(f"{at}/ledger").select("run", F.col("tree").cast("int").alias("tree"), "id", "codes", "g", "h", "leaf")
-    return Model(Params(**json.loads(m.params)), {(v.run, v.tree, v.node): v for v in nodes}, ledger, m.rows, m.max_bin, m.removed, m.version)
+    nodes, origin = ({(r.run, r.tree, r.node): Node(**r.asDict()) for r in spark.read.parquet(f"{at}/{place}").collect()} for place in ("nodes", "origin"))
+    base = spark.read.parquet(f"{at}/rows")
+    return Model(Params(**json.loads(m.params)), nodes, base, m.runs, m.rows, m.max_bin, m.removed, m.version, origin)
 
 
 def vacuum(spark: SparkSession, folder: str) -> int:

@@ -4,9 +4,13 @@ from __future__ import annotations
 
 import random
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
-from erasegb.plans import catalog
+from erasegb.operators import boost, packed
+from erasegb.operators.boost import Params
+from erasegb.plans import catalog, experiments, metrics
 
 
 def test_quantiles_come_from_the_places_that_hold_them(spark):
@@ -21,3 +25,27 @@ def test_quantiles_come_from_the_places_that_hold_them(spark):
     for later, part in ((0, df), (1, df.where("kept"))):
         want |= {(later, r.f, round(x, 9)) for r in part.groupBy("f").agg(F.percentile("v", F.lit(shares)).alias("q")).collect() for x in r.q}
     assert found == want and {f for later, f, _ in want if later} == {0, 1}
+
+
+def test_packed_rows_learn_score_and_measure_alike(spark):
+    """Rows of packed codes give the nodes, scores and distances of plain ones; learning leaves its rows alone on disk."""
+    draw = random.Random(5)
+    rows = [(f"r{i}", float(draw.random() < 0.5), [draw.randrange(64) for _ in range(3)]) for i in range(600)]
+    plain = spark.createDataFrame([(a, float((c[0] > 30) == (y > 0.5)), c) for a, y, c in rows], "id string, y double, codes array<int>")
+    bytes_, folder = packed.stored(packed.packed(plain, 6))
+    params = Params(trees=2, depth=2, bits=6, k=2, bin_share=32)
+    models = {kind: boost.learn(bytes_, replace(params, seed=i), 2) for i, kind in enumerate(("M", "M_r", "M_d", "M_r2"))}
+    assert boost.learn(plain, params, 2).nodes == models["M"].nodes
+    assert {p.rsplit("/", 2)[1] for p in models["M"].base.inputFiles()} == {folder.rsplit("/", 1)[1]}
+    many = plain.crossJoin(spark.range(2).select(F.col("id").cast("int").alias("run")))
+    preds = None
+    for kind, model in models.items():
+        part = boost.compiled(many, model).select(F.lit(kind).alias("kind"), "run", "id", "y", "score")
+        preds = part if preds is None else preds.unionByName(part)
+    want = {}
+    for r in metrics.summary(metrics.error_rate(preds, ["kind", "run"]), "value", ["kind"]).collect():
+        want |= {(r.kind, "error"): r.mean, (r.kind, "error_sd"): r.sd}
+    for kind in ("M", "M_d", "M_r2"):
+        want |= dict(zip(((kind, "h2"), (kind, "h2_sd")), metrics.hellinger(preds, "M_r", kind, 5).agg(F.avg("h2"), F.stddev_samp("h2")).first(), strict=True))
+    found = {(k, m): v for k, m, v in experiments.measured(bytes_, models, "logistic", 5)}
+    assert found.keys() == want.keys() and all(abs(found[k] - want[k]) < 1e-9 for k in want)
