@@ -8,9 +8,11 @@ from dataclasses import replace
 
 from pyspark.sql import functions as F
 
+from erasegb import registry
 from erasegb.operators import boost, packed
 from erasegb.operators.boost import Params
 from erasegb.plans import catalog, experiments, metrics
+from tests.compare import differences
 
 
 def test_quantiles_come_from_the_places_that_hold_them(spark):
@@ -49,3 +51,8 @@ def test_packed_rows_learn_score_and_measure_alike(spark):
         want |= dict(zip(((kind, "h2"), (kind, "h2_sd")), metrics.hellinger(preds, "M_r", kind, 5).agg(F.avg("h2"), F.stddev_samp("h2")).first(), strict=True))
     found = {(k, m): v for k, m, v in experiments.measured(bytes_, models, "logistic", 5)}
     assert found.keys() == want.keys() and all(abs(found[k] - want[k]) < 1e-9 for k in want)
+
+
+def test_split_gain_table_reads_lines(spark, sf_dir):
+    df = registry.QUERIES["split_gain_table"](spark, sf_dir)
+    assert "lineitem" in df.inputFiles()[0] and not differences(df, registry.ORACLES["split_gain_table"], sf_dir)
