@@ -56,3 +56,8 @@ def test_packed_rows_learn_score_and_measure_alike(spark):
 def test_split_gain_table_reads_lines(spark, sf_dir):
     df = registry.QUERIES["split_gain_table"](spark, sf_dir)
     assert "lineitem" in df.inputFiles()[0] and not differences(df, registry.ORACLES["split_gain_table"], sf_dir)
+
+
+def test_speedup_geomean_reads_lines(spark, sf_dir):
+    df = registry.QUERIES["speedup_geomean"](spark, sf_dir)
+    assert "lineitem" in df.inputFiles()[0] and not differences(df, registry.ORACLES["speedup_geomean"], sf_dir)
