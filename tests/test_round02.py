@@ -61,3 +61,10 @@ def test_split_gain_table_reads_lines(spark, sf_dir):
 def test_speedup_geomean_reads_lines(spark, sf_dir):
     df = registry.QUERIES["speedup_geomean"](spark, sf_dir)
     assert "lineitem" in df.inputFiles()[0] and not differences(df, registry.ORACLES["speedup_geomean"], sf_dir)
+
+
+def test_a_deletion_of_nothing_leaves_the_rows(spark, sf_dir):
+    sides = experiments.packed_split(spark, sf_dir, "null_cls")
+    n = sides[0].count()
+    found = experiments.forget(spark, sides, "null_cls", Params(trees=1, depth=1, parts=1, k=2), 0.0, 1, 5)
+    assert sides[0].count() == n > 0 and ("M_d", "h2", 0.0) in [(k, m, round(v, 9)) for k, m, v in found]
