@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import cut, lookup, table, whole_text
+from erasegb.llm.common import cut, lookup, parts, table, whole_text
 
 #: Words on each side that a cut's hash must be the least of; least words of a block.
 REACH, LEAST_BLOCK = 3, 28
@@ -214,7 +214,7 @@ def units_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     kind = f"struct<id:{docs.schema[id_col].dataType.simpleString()},row:int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 1):
             last, hashes, words, lead_ends, leads = units(batch.column(1).to_pylist())
             lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], e]), pa.int32()), pa.array(x)) for e, x in ((last, hashes), (last, words), (lead_ends, leads))]
             yield pa.RecordBatch.from_arrays([batch.column(0), *lists], names=["key", "units", "words", "leads"]).filter(pa.array(np.diff(lead_ends, prepend=0) > 0))
@@ -237,7 +237,7 @@ def deletions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     met = lookup(pairs, partner, "first", "n", pairs.count(), F.size("other"), HEAVY).join(later, "key").select("key", "words", "units", "other")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 1, 2, 3):
             gone = [common_blocks(a, b, w) for w, a, b in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(gone, pa.list_(pa.int32()))], names=["key", "gone"])
 

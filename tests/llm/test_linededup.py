@@ -149,3 +149,18 @@ def test_repeated_rows_and_empty_table(spark):
 
 def test_query(spark, sf_dir):
     assert linededup.op9_patience_line_dedup(spark, sf_dir).count() == spark.read.parquet(f"{sf_dir}/documents.parquet").count()
+
+
+def test_a_worker_takes_up_texts_in_bounded_slices():
+    """No call sees more than a slice of a batch, every row is seen once and in order, and a row beyond the bound goes alone."""
+    import pyarrow as pa
+
+    from erasegb.llm import common
+
+    texts = ["é" * 300, None, "", "b" * 5000, *["c" * 400] * 9, "d"]
+    batch = pa.RecordBatch.from_pydict({"id": list(range(len(texts))), "text": texts})
+    found = list(common.parts(iter([batch, batch.slice(0, 0)]), 1, most=1000))
+    assert [i for b in found for i in b.column(0).to_pylist()] == list(range(len(texts)))
+    assert all(b.num_rows == 1 or sum(len((t or "").encode()) for t in b.column(1).to_pylist()) <= 1000 for b in found) and 5 < len(found) < 9
+    lists = pa.RecordBatch.from_pydict({"x": pa.array([[1] * 100, None, [2] * 30], pa.list_(pa.int64()))})
+    assert [b.num_rows for b in common.parts(iter([lists]), 0, most=800)] == [2, 1]
