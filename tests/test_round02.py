@@ -68,3 +68,35 @@ def test_a_deletion_of_nothing_leaves_the_rows(spark, sf_dir):
     n = sides[0].count()
     found = experiments.forget(spark, sides, "null_cls", Params(trees=1, depth=1, parts=1, k=2), 0.0, 1, 5)
     assert sides[0].count() == n > 0 and ("M_d", "h2", 0.0) in [(k, m, round(v, 9)) for k, m, v in found]
+
+
+def test_a_tree_stores_codes_once_for_all_replicas(spark):
+    """Side by side stand the rows of every replica's bag, with the numbers that the ledger has, also of a later tree."""
+    draw = random.Random(6)
+    rows = [(f"r{i}", float(draw.random() < 0.5), [draw.randrange(64) for _ in range(3)]) for i in range(400)]
+    df = spark.createDataFrame(rows, "id string, y double, codes array<int>")
+    for params in (Params(trees=2, depth=2, bits=6, k=2, bin_share=32), Params(loss="squared", trees=2, depth=1, bits=6, k=2, intervals=None, bagging="sample"), Params(trees=1, depth=1, bits=6, parts=1, k=2)):
+        model = boost.learn(df, params, 3)
+        for tree in range(params.trees):
+            before = replace(model, nodes={k: v for k, v in model.nodes.items() if k[1] < tree})
+            wide = boost.side_by_side(model.base, before, tree).collect()
+            want = [(r.run, bytes(r.codes), r.g, r.h) for r in boost.learned_from(boost.replicated(model.base, 3), model, tree).collect()]
+            found = [(k, bytes(r.codes), r[f"g{k}"], r[f"h{k}"]) for r in wide for k in range(3) if r[f"g{k}"] is not None]
+            assert sorted(found) == sorted(want) and len(want) / 3 <= len(wide) <= len(rows)
+
+
+def test_dimensions_are_broadcast_up_to_a_bound(spark, sf_dir, monkeypatch):
+    """Only orders are joined by a shuffle of the lines, whatever the session's own threshold; beyond the bound all are, with the same rows."""
+    from erasegb.sources import workloads
+
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        found = []
+        for bound in (workloads.DIMENSION_VALUES, 0):
+            monkeypatch.setattr(workloads, "DIMENSION_VALUES", bound)
+            df = workloads.sales8_reg(spark, sf_dir)
+            found.append((df._jdf.queryExecution().optimizedPlan().toString().count("strategy=broadcast"), sorted(df.collect())))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert (found[0][0], found[1][0]) == (2, 0) and found[0][1] == found[1][1] and found[0][1]
