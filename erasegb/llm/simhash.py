@@ -35,7 +35,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from erasegb.llm.common import cut, lookup, table, whole_text
+from erasegb.llm.common import cut, lookup, parts, table, whole_text
 
 SHINGLE, SEED, RADIUS, SMALL = 3, 42, 3, 24
 #: Groups by similarity: words a shingle, least Jaccard similarity in tenths, radius of its ball, most members that meet in pairs, hubs of a place with more.
@@ -77,7 +77,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """id and fp (signed 64 bits) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 1):
             found = [fingerprint(t, shingle) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.int64())], names=[id_col, "fp"])
 
@@ -216,7 +216,7 @@ def shingled(docs: DataFrame, id_col: str, text_col: str, shingle: int, tenths:
     shared = None if late is None else docs.sparkSession.sparkContext.broadcast(late)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in parts(batches, 2):
             out: list[list] = [[], [], [], []]
             for text in batch.column(2).to_pylist():
                 every = np.unique(shingle_hashes(text, shingle))
@@ -258,7 +258,7 @@ def sets_of(docs: DataFrame, wanted: DataFrame, text_col: str, shingle: int) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        for batch in batches:
+        for batch in parts(batches, 1):
             rows = np.asarray(batch.column(0))
             hit = [i for i in np.flatnonzero(marked_late(shared.value, rows.view("<u8"))).tolist() if not (rows[i] in seen or seen.add(rows[i]))]
             sets = [np.unique(shingle_hashes(batch.column(1)[i].as_py(), shingle)).view("<i8") for i in hit]
