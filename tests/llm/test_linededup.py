@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import random
 import re
+import time
 
 import pytest
 from pyspark.sql import functions as F
 
 from erasegb.llm import linededup
-from erasegb.llm.common import lookup
+from erasegb.llm.common import lookup, maybe_in
 
 SCHEMA = "doc_id long, text string, lang string, key string, gone string"
 
@@ -164,3 +165,29 @@ def test_a_worker_takes_up_texts_in_bounded_slices():
     assert all(b.num_rows == 1 or sum(len((t or "").encode()) for t in b.column(1).to_pylist()) <= 1000 for b in found) and 5 < len(found) < 9
     lists = pa.RecordBatch.from_pydict({"x": pa.array([[1] * 100, None, [2] * 30], pa.list_(pa.int64()))})
     assert [b.num_rows for b in common.parts(iter([lists]), 0, most=800)] == [2, 1]
+
+
+def test_a_filter_misses_no_key_and_tells_most_others(spark):
+    rows = spark.range(20_000).selectExpr("struct(if(id = 7, null, id) id, cast(id % 5 as int) row) key", "id")
+    keys = rows.where("id % 10 = 7").select("key")
+    found = {r.id for r in maybe_in(rows, keys, "key", 2_000).where("__maybe").collect()}
+    assert found >= set(range(7, 20_000, 10)) and len(found) < 4_000
+    assert maybe_in(rows, keys.limit(0), "key", 0).where("__maybe").count() == 0
+
+
+def test_only_texts_that_lose_something_are_shuffled(spark):
+    draw = random.Random(5)
+    text = lambda: " ".join(f"w{draw.randrange(10**9)}" for _ in range(4_000))
+    texts = [text() for _ in range(80)]
+    docs = spark.createDataFrame([*enumerate(texts), (80, texts[3])], "doc_id long, text string").repartition(4).localCheckpoint()
+
+    def written() -> int:
+        time.sleep(1)  # the totals follow the tasks
+        found = spark.sparkContext._jsc.sc().statusStore().executorList(True)
+        return sum(found.apply(i).totalShuffleWrite() for i in range(found.size()))
+
+    before = written()
+    found = {r.doc_id: r.text for r in linededup.without_repeats(docs).collect()}
+    assert found.pop(80) == "" and found == dict(enumerate(texts))
+    # What every text cannot do without is some 13 bytes for each of its hashes.
+    assert written() - before < 0.6 * sum(map(len, texts))
