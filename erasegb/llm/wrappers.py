@@ -31,6 +31,7 @@ import json
 import re
 from collections.abc import Iterator
 from difflib import SequenceMatcher
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -41,6 +42,8 @@ from pyspark.sql import functions as F
 from erasegb.llm.common import cut, table
 
 TEMPLATE_PAGES, LITERAL, HEAVIER, BROADCAST = 5, 8, 6, 32_000_000
+#: Streams whose layout a worker keeps, and most tokens of one; attributes whose marks it keeps, and most characters of them.
+LAYOUTS, LAYOUT, ATTRIBUTES, ATTRIBUTE = 512, 500, 2_000, 200
 #: Elements of HTML by their kind.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template iframe svg math".split())
@@ -62,10 +65,17 @@ def mark_of(attributes: str) -> str:
     """The marks among the words of class, id and role, or the content roles."""
     if "=" not in attributes:
         return ""
+    return _known_mark(attributes) if len(attributes) <= ATTRIBUTE else _mark(attributes)
+
+
+def _mark(attributes: str) -> str:
     words = {w for m in MARKED.finditer(attributes) for w in re.split(r"[^a-z]+", (m[2] or m[3] or m[4] or "").lower())}
     return " ".join(sorted(words & (MARKS | CONTENT)))
 
 
+_known_mark = lru_cache(ATTRIBUTES)(_mark)
+
+
 def blocks(page: str) -> Iterator[tuple[str, str | None]]:
     """Tokens of a page: (tag token, None), or ("#path", text) for the text of a block with its white space folded."""
     stack: list[tuple[str, str]] = []  # (name, label), block elements only
@@ -274,8 +284,13 @@ def stream(page: str | None) -> list[tuple[str, str | None]]:
 
 
 def laid_out(tokens: list[tuple[str, str | None]]) -> tuple[list, list[int]]:
-    """The shape of a stream, and by which of its leaves each text of the stream is read."""
-    items, laid = folded([t for t, _ in tokens])
+    """The shape of a stream, and by which of its leaves each text of the stream is read; neither must be changed."""
+    names = tuple(t for t, _ in tokens)
+    return _known_layout(names) if len(names) <= LAYOUT else _layout(names)
+
+
+def _layout(names: tuple[str, ...]) -> tuple[list, list[int]]:
+    items, laid = folded(list(names))
     shape = grouped(items)
     found: list[int] = []
 
@@ -296,6 +311,10 @@ def laid_out(tokens: list[tuple[str, str | None]]) -> tuple[list, list[int]]:
     return shape, found
 
 
+#: Pages of a host seldom differ in more than how often something repeats, so a worker meets the same streams again.
+_known_layout = lru_cache(LAYOUTS)(_layout)
+
+
 def shape_of(tokens: list[tuple[str, str | None]]) -> list:
     return laid_out(tokens)[0]
 

@@ -91,3 +91,13 @@ def test_open_quotes_and_long_periods():
         tokens = wrappers.stream(page)
         shape, leaves = wrappers.laid_out(tokens)
         assert [list(wrappers.leaves_of(shape))[k] for k in leaves] == [t for t, text in tokens if text is not None]
+
+
+def test_pages_of_one_structure_are_laid_out_once(monkeypatch):
+    folded, calls = wrappers.folded, []
+    monkeypatch.setattr(wrappers, "folded", lambda tokens: calls.append(1) or folded(tokens))
+    page = lambda k: f"<section><h4>laid out {k}</h4><p>a {k}</p><p>b {k}</p></section>"
+    found = [wrappers.laid_out(wrappers.stream(page(k))) for k in range(50)]
+    assert len(calls) == 1 and all(x == found[0] for x in found)
+    long = wrappers.stream("".join(f"<h5>{k}</h5><hr>" for k in range(wrappers.LAYOUT)))
+    assert wrappers.laid_out(long) == wrappers.laid_out(long) and len(calls) == 3
