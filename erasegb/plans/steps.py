@@ -9,12 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from erasegb.functions import draws
-from erasegb.operators import bintree, boost, gain, requests, store, unlearn
+from erasegb.operators import bintree, boost, gain, packed, requests, store, unlearn
 from erasegb.operators.boost import Params
 from erasegb.plans import catalog
 from erasegb.plans.catalog import BITS, LEVEL1, LEVEL2, LI, LIMIT, PARAMS, STUMP, code, leaf_sql, limit, root_gains, tree_sql, u
 from erasegb.plans.lineage import checkpoint_dir
-from erasegb.sources.workloads import lines, sales8_cls
+from erasegb.sources.workloads import lines, sales8_cls, slices
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -104,8 +104,13 @@ def join_full_model_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
 FOREST = Params(trees=10, depth=5, bits=BITS, parts=2)
 
 
+def _rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The workload's rows with packed codes, stored slice by slice."""
+    return packed.stored(packed.packed(rows, BITS) for rows in slices(spark, sf_dir, "sales8_cls", BITS))[0]
+
+
 def _forest(spark: SparkSession, sf_dir: str, params: Params) -> boost.Model:
-    return boost.learn(sales8_cls(spark, sf_dir, BITS), params)
+    return boost.learn(_rows(spark, sf_dir), params)
 
 
 def _lines(spark: SparkSession, model: boost.Model) -> DataFrame:
@@ -127,11 +132,11 @@ def learn_plain(spark: SparkSession, sf_dir: str) -> DataFrame:
 def unlearn_model(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The nodes of the ten trees after one row in a hundred was unlearned."""
     model = _forest(spark, sf_dir, FOREST)
-    return _lines(spark, unlearn.unlearn(model, requests.random_ids(sales8_cls(spark, sf_dir, BITS), 0.01)))
+    return _lines(spark, unlearn.unlearn(model, requests.random_ids(model.base, 0.01)))
 
 
 @query()
 def predict_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Scores of ten trees, by one broadcast join for each."""
-    rows = sales8_cls(spark, sf_dir, BITS)
+    rows = _rows(spark, sf_dir)
     return boost.walked(rows.withColumn("run", F.lit(0)), boost.learn(rows, FOREST)).select("id", "y", "score")
