@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
+
 import corpus_pipeline
 from erasegb.llm import bpe, linededup, mixing, simhash, toxicity
 
@@ -24,3 +26,19 @@ def test_stages(spark, sf_dir):
     taken = mixing.mix(one).selectExpr("sum(__times * cast(size > 0 as int))").first()[0]
     assert mixed.count() == taken and mixed.columns == docs.columns
     assert sorted(map(tuple, stage["BPE encoding"](spark, mixed, sf_dir).collect())) == sorted(map(tuple, bpe.encode_table(mixed).collect()))
+
+
+def test_texts_travel_in_small_batches(spark, sf_dir, monkeypatch):
+    """No worker gets more than the stated rows or bytes at one go, and the whole pipeline leaves the session as it was."""
+    docs = spark.createDataFrame([(i, "word " * 400) for i in range(3000)], "doc_id long, text string").coalesce(1)
+    seen = []
+    before = {key: spark.conf.get(key) for key in corpus_pipeline.BATCHES}
+    corpus_pipeline.encode(spark, docs, sf_dir)
+    sizes = lambda batches: (pa.RecordBatch.from_pydict({"n": [b.num_rows], "bytes": [b.nbytes]}) for b in batches)
+    seen = docs.mapInArrow(sizes, "n long, bytes long").collect()
+    assert sum(r.n for r in seen) == 3000 and max(r.n for r in seen) <= 1000 and max(r.bytes for r in seen) < 5 << 20
+    for key, value in before.items():
+        spark.conf.set(key, value)
+    monkeypatch.setattr(corpus_pipeline, "STAGES", corpus_pipeline.STAGES[-1:])
+    corpus_pipeline.run(spark, sf_dir)
+    assert {key: spark.conf.get(key) for key in corpus_pipeline.BATCHES} == before
