@@ -53,3 +53,14 @@ def test_experiments_store_slices_and_no_test_ids(spark, sf_dir, monkeypatch):
     held = lambda df: sorted((r.y, bytes(r.codes)) for r in df.select("y", "codes").collect())
     assert test.columns == ["y", "codes"] and held(test) == held(packed.packed(rows.where(~share), 8))
     assert sorted(r.id for r in train.collect()) == sorted(r.id for r in rows.where(share).collect())
+
+
+def test_flags_take_their_cells_without_arithmetic(spark, sf_dir):
+    """Codes as of 0 and 1, the lowest cell for null, and a constant for each in the plan."""
+    df = spark.createDataFrame([("a", 1.0, True), ("b", 0.0, False), ("c", 0.0, None)], "id string, y double, flag boolean")
+    for low, high in ((0, 2), (-1, 1), (0.5, 2)):
+        for bits in (1, 4, 8):
+            feature = (workloads.Feature("flag", low, high),)
+            assert _codes(workloads.encode(df, feature, bits)) == _codes(workloads.encode(df.withColumn("flag", F.col("flag").cast("double")), feature, bits))
+    plan = workloads.sales54_cls(spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
+    assert "then 128 else 0 end" in plan.lower()
