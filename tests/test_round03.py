@@ -60,3 +60,9 @@ def test_a_setting_learns_once_for_all_ratios(spark, sf_dir, monkeypatch, worklo
     n = 1 if isinstance(workloads, str) else 2
     assert len(models) == 5 * n and len(found) == 46 * n and {r.setting for r in found} == {"a ratio=0.0", "a ratio=0.05"}
     assert all(0 <= r.value <= 1 for r in found if r.measure == "h2")
+
+
+def test_deletion_rates_cover_both_sides_of_the_limit(spark, monkeypatch):
+    asked, settings = jobs(monkeypatch, spark, "exp_delete_rate")
+    assert [ratio for _, _, ratio, *_ in asked] == [0.001, 0.01, 0.05, 0.1, 0.2, 0.4] and len(set(settings)) == 6
+    assert all((w, p.trees, p.depth, p.parts, runs, beta) == ("sales8_cls", 10, 5, 2, 100, 50) for w, p, _, runs, beta, _ in asked)
