@@ -66,3 +66,10 @@ def test_deletion_rates_cover_both_sides_of_the_limit(spark, monkeypatch):
     asked, settings = jobs(monkeypatch, spark, "exp_delete_rate")
     assert [ratio for _, _, ratio, *_ in asked] == [0.001, 0.01, 0.05, 0.1, 0.2, 0.4] and len(set(settings)) == 6
     assert all((w, p.trees, p.depth, p.parts, runs, beta) == ("sales8_cls", 10, 5, 2, 100, 50) for w, p, _, runs, beta, _ in asked)
+
+
+def test_quantisation_takes_every_width_on_both_losses(spark, monkeypatch):
+    """The second derivative is rounded by the logistic loss alone, so the squared loss is half of the job."""
+    asked, settings = jobs(monkeypatch, spark, "exp_ablate_quant")
+    assert {(w, p.intervals) for w, p, *_ in asked} == {(w, x) for w in ("sales8_cls", "sales8_reg") for x in (None, 32, 16, 8, 4)} and len(asked) == 10 and len(set(settings)) == 5
+    assert all((p.trees, p.depth, p.parts, ratio, runs, beta) == (10, 5, 2, 0.01, 100, 50) for _, p, ratio, runs, beta, _ in asked)
